@@ -5,20 +5,45 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import packing, records
+from . import hostrules, langid, media, mixing, packing, quality, records
 from .common import load
 
 
+def op1_hyperdimensional_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify_documents(load(spark, sf_dir, "documents"))
+
+
 def op3_nnls_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(load(spark, sf_dir, "documents"))
 
 
+def op5_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return hostrules.judge_documents(load(spark, sf_dir, "documents"))
+
+
 def op6_binary_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return records.read_records(spark, records.write_records(load(spark, sf_dir, "documents")))
 
 
+def op8_poisson_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix_documents(load(spark, sf_dir, "documents"))
+
+
+def op9_audio_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.digest(load(spark, sf_dir, "documents"))
+
+
+def op10_quality_svm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.score_documents(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_hyperdimensional_langid": op1_hyperdimensional_langid,
     "op3_nnls_packing": op3_nnls_packing,
+    "op5_host_rules": op5_host_rules,
     "op6_binary_records": op6_binary_records,
+    "op8_poisson_mixing": op8_poisson_mixing,
+    "op9_audio_features": op9_audio_features,
+    "op10_quality_svm": op10_quality_svm,
 }
-SQL: dict[str, str] = {}
+SQL: dict[str, str] = {"op5_host_rules": hostrules.ORACLE_SQL, "op8_poisson_mixing": mixing.ORACLE_SQL}
