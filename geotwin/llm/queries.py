@@ -5,7 +5,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import hostrules, langid, media, mixing, packing, quality, records
+from . import hostrules, langid, linededup, media, mixing, packing, quality, records
 from .common import load
 
 
@@ -17,6 +17,10 @@ def op3_nnls_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(load(spark, sf_dir, "documents"))
 
 
+def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linededup.line_digest(load(spark, sf_dir, "documents"))
+
+
 def op5_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return hostrules.judge_documents(load(spark, sf_dir, "documents"))
 
@@ -40,10 +44,11 @@ def op10_quality_svm(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_hyperdimensional_langid": op1_hyperdimensional_langid,
     "op3_nnls_packing": op3_nnls_packing,
+    "op4_line_dedup": op4_line_dedup,
     "op5_host_rules": op5_host_rules,
     "op6_binary_records": op6_binary_records,
     "op8_poisson_mixing": op8_poisson_mixing,
     "op9_audio_features": op9_audio_features,
     "op10_quality_svm": op10_quality_svm,
 }
-SQL: dict[str, str] = {"op5_host_rules": hostrules.ORACLE_SQL, "op8_poisson_mixing": mixing.ORACLE_SQL}
+SQL: dict[str, str] = {"op4_line_dedup": linededup.ORACLE_SQL, "op5_host_rules": hostrules.ORACLE_SQL, "op8_poisson_mixing": mixing.ORACLE_SQL}
