@@ -5,7 +5,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import hostrules, langid, linededup, media, mixing, packing, quality, records
+from . import hostrules, langid, linededup, media, mixing, neardup, packing, quality, records
 from .common import load
 
 
@@ -29,6 +29,10 @@ def op6_binary_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return records.read_records(spark, records.write_records(load(spark, sf_dir, "documents")))
 
 
+def op7_probminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.classes(load(spark, sf_dir, "documents"))
+
+
 def op8_poisson_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_documents(load(spark, sf_dir, "documents"))
 
@@ -47,6 +51,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_line_dedup": op4_line_dedup,
     "op5_host_rules": op5_host_rules,
     "op6_binary_records": op6_binary_records,
+    "op7_probminhash": op7_probminhash,
     "op8_poisson_mixing": op8_poisson_mixing,
     "op9_audio_features": op9_audio_features,
     "op10_quality_svm": op10_quality_svm,
