@@ -5,7 +5,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import hostrules, langid, linededup, media, mixing, neardup, packing, quality, records
+from . import hostrules, langid, linededup, media, mixing, neardup, packing, quality, records, suffixes
 from .common import load
 
 
@@ -13,6 +13,10 @@ def op1_hyperdimensional_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify_documents(load(spark, sf_dir, "documents"))
 
 
+def op2_difference_cover(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.repeat_digest(load(spark, sf_dir, "documents"))
+
+
 def op3_nnls_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(load(spark, sf_dir, "documents"))
 
@@ -47,6 +51,7 @@ def op10_quality_svm(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_hyperdimensional_langid": op1_hyperdimensional_langid,
+    "op2_difference_cover": op2_difference_cover,
     "op3_nnls_packing": op3_nnls_packing,
     "op4_line_dedup": op4_line_dedup,
     "op5_host_rules": op5_host_rules,
