@@ -1,6 +1,7 @@
 """What the training-data operators share: reading, the shared folder, and cutting of lineage."""
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -11,7 +12,20 @@ from pyspark.sql import functions as F
 SLICE_BYTES = 4 << 20
 
 
+#: Bytes of an Arrow batch between Spark and a Python worker: both sides hold some batches of every running task.
+BATCH_BYTES = 4 << 20
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Lower the session's Arrow batch size to BATCH_BYTES, if it is larger (a run-time setting), so long texts don't fill memory."""
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    size, unit = re.match(r"(\d+)\s*([kmgt]?)", spark.conf.get(name).lower()).groups()
+    if int(size) << {"": 0, "k": 10, "m": 20, "g": 30, "t": 40}[unit] > BATCH_BYTES:
+        spark.conf.set(name, str(BATCH_BYTES))
+
+
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -31,6 +45,7 @@ def new_path(spark: SparkSession, name: str) -> str:
 def written(df: DataFrame, name: str, partition_by: list[str] | None = None) -> DataFrame:
     """Write `df` to a table in the shared folder and read it back: lineage is cut, and any executor can be lost."""
     spark = df.sparkSession
+    small_batches(spark)
     path = new_path(spark, name)
     writer = df.write.mode("overwrite")
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
