@@ -1,14 +1,15 @@
 """All registered queries of the engine and their DuckDB counterparts."""
 from __future__ import annotations
 
+from .plans import relational, workloads
+from .streaming import streams
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+flagship = workloads.flagship
 
 
-def queries():
-    return {}
+def queries() -> dict:
+    return workloads.QUERIES | relational.QUERIES | streams.QUERIES
 
 
-def oracle_sql():
-    return {}
+def oracle_sql() -> dict[str, str]:
+    return workloads.SQL | relational.SQL | streams.SQL

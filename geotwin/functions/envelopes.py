@@ -10,14 +10,14 @@ from .kernels import box_gap
 
 def envelope_agg(series: str = "series") -> tuple[Column, Column]:
     """Aggregates (lo, hi) of a bounded group of series."""
-    fold = lambda pick: F.aggregate(F.slice(F.collect_list(series), 2, 1_000_000), F.collect_list(series)[0], lambda a, v: F.zip_with(a, v, pick))
+    fold = lambda pick: F.aggregate(F.slice(F.collect_list(series), 2, 1_000_000), F.collect_list(series)[0], lambda a, v: F.zip_with(a, v, lambda p, q: pick(p, q)))
     return fold(F.least), fold(F.greatest)
 
 
 def merge(bands) -> tuple[Column, Column]:
     """(lo, hi) around an array of envelopes."""
     lows, highs = F.transform(bands, lambda b: b["lo"]), F.transform(bands, lambda b: b["hi"])
-    fold = lambda arrays, pick: F.aggregate(F.slice(arrays, 2, 1_000_000), arrays[0], lambda a, v: F.zip_with(a, v, pick))
+    fold = lambda arrays, pick: F.aggregate(F.slice(arrays, 2, 1_000_000), arrays[0], lambda a, v: F.zip_with(a, v, lambda p, q: pick(p, q)))
     return fold(lows, F.least), fold(highs, F.greatest)
 
 
