@@ -14,7 +14,7 @@ import re
 import numpy as np
 
 #: Pieces a worker keeps; on overflow the dictionary starts anew.
-CACHE_PIECES = 600_000
+CACHE_PIECES = 100_000
 _SEPARATORS = str.maketrans({"\n": " ", "\t": " ", "\r": " "})
 #: A piece made of Latin letters and closing marks without an apostrophe: the marks are a word of their own.
 _PLAIN = re.compile(r"([a-zA-ZÀ-ÖØ-öø-ÿ]+)([.,!?;:*$%&|#()\"\-]*)")
@@ -45,6 +45,7 @@ class Encoder:
             self.ends = np.zeros(max(size, self.library.get_vocab_size()), bool)
             self.ends[[i for t, i in spec["model"]["vocab"].items() if t.endswith(end)]] = True
             self.pieces: dict[str, bytes] = {"": b""}
+            self.older: dict[str, bytes] = {}
 
     def encode(self, text: str) -> bytes:
         return self.encode_many([text])[0]
@@ -52,8 +53,8 @@ class Encoder:
     def encode_many(self, texts: list[str]) -> list[bytes]:
         if not self.by_piece:
             return list(map(self._library, texts))
-        if len(self.pieces) > CACHE_PIECES:
-            self.pieces = {"": b""}
+        if len(self.pieces) > CACHE_PIECES // 2:  # what was used since the last turn-over stays
+            self.older, self.pieces = self.pieces, {"": b""}
         out, later, new, get = [], [], set(), self.pieces.get
         for text in texts:
             if any(s in text for s in self.special):
@@ -78,14 +79,20 @@ class Encoder:
         return np.array(self.library.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint32).tobytes()
 
     def _learn(self, new: set[str]) -> None:
-        plain, cores, pieces = [], set(), self.pieces
+        plain, cores, pieces, older = [], set(), self.pieces, self.older
         for w in new:
+            if w in older:
+                pieces[w] = older[w]
+                continue
             m = _PLAIN.fullmatch(w)
             if m:
                 core = m[1].lower()
                 plain.append((w, core, m[2]))
                 if core not in pieces:
-                    cores.add(core)
+                    if core in older:
+                        pieces[core] = older[core]
+                    else:
+                        cores.add(core)
                 if m[2] and m[2] not in pieces:
                     pieces[m[2]] = self._library(m[2])
             else:
