@@ -43,7 +43,7 @@ def frontiers(left: Tree, right: Tree, prune: Callable[[], Column], prune_mixed:
     kind = "string" if left.kind == "symbol" else "long"
     front = spark.createDataFrame([(top, top)], f"r_node {kind}, s_node {kind}")
     out = []
-    levels = max(left.height, right.height) - (1 if left.kind == "symbol" else 0)
+    levels = max(1, max(left.height, right.height) - (1 if left.kind == "symbol" else 0))
     for _ in range(levels):
         tested = front.withColumnsRenamed({"r_node": "r_up", "s_node": "s_up"}).join(r, F.col("r_up") == F.col("r_from")).join(s, F.col("s_up") == F.col("s_from"))
         keep = prune()
