@@ -15,6 +15,8 @@ import numpy as np
 
 #: Pieces a worker keeps; on overflow the dictionary starts anew.
 CACHE_PIECES = 100_000
+#: Characters of whole texts a worker keeps with their ids, so that copies are encoded once.
+CACHE_TEXTS = 6_000_000
 _SEPARATORS = str.maketrans({"\n": " ", "\t": " ", "\r": " "})
 #: A piece made of Latin letters and closing marks without an apostrophe: the marks are a word of their own.
 _PLAIN = re.compile(r"([a-zA-ZÀ-ÖØ-öø-ÿ]+)([.,!?;:*$%&|#()\"\-]*)")
@@ -39,6 +41,8 @@ class Encoder:
         spec = json.loads(text)
         self.special = [t["content"] for t in spec.get("added_tokens") or []]
         end = (spec["model"].get("end_of_word_suffix") or "") if spec["model"]["type"] == "BPE" else ""
+        self.texts: dict[str, bytes] = {}
+        self.kept = 0
         self.by_piece = bool(end) and _drops_space(spec)
         if self.by_piece:
             size = max(spec["model"]["vocab"].values()) + 1
@@ -51,6 +55,19 @@ class Encoder:
         return self.encode_many([text])[0]
 
     def encode_many(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text; texts that were met lately, in this call or before, are not encoded again."""
+        new = [t for t in dict.fromkeys(texts) if t not in self.texts]
+        found = dict(zip(new, self._encode_new(new)))
+        out = [found[t] if t in found else self.texts[t] for t in texts]
+        if self.kept > CACHE_TEXTS:
+            self.texts, self.kept = {}, 0
+        for t in new:
+            if len(t) * 60 < CACHE_TEXTS:
+                self.texts[t] = found[t]
+                self.kept += len(t)
+        return out
+
+    def _encode_new(self, texts: list[str]) -> list[bytes]:
         if not self.by_piece:
             return list(map(self._library, texts))
         if len(self.pieces) > CACHE_PIECES // 2:  # what was used since the last turn-over stays
