@@ -482,6 +482,21 @@ def w_shipping(spark, sf):
     return _union(out)
 
 
+@query("w_tuning")
+def w_tuning(spark, sf):
+    """Nodes, and node pairs kept at the last level, along the parameters of each index."""
+    o, out = objects(spark, sf), []
+    for kind, options in [("spatial", {"m": 5, "M": 25}), ("spatial", {"m": 10, "M": 50}), ("envelope", {"M": 50, "k": 1}), ("envelope", {"M": 50, "k": 4}), ("symbol", {"w": 8, "M": 250}), ("symbol", {"w": 4, "M": 100})]:
+        if kind == "symbol":
+            t, prune = trees.build_symbolic(o, 168, **options), descent.prune_symbolic(EPS_TS, symbols.segment_lengths(168, options["w"]))
+        else:
+            t = trees.build_spatial(o, **options) if kind == "spatial" else trees.build_envelope(o, **options)
+            prune = descent.prune_spatial(EPS_SP) if kind == "spatial" else descent.prune_envelope(EPS_SP, EPS_TS, 168)
+        kept = descent.frontiers(t, t, prune)[-1][1].agg(F.count(F.lit(1)).alias("leaf_pairs"))
+        out.append(kept.select(F.lit(kind).alias("tree"), F.lit(str(options)).alias("options"), F.lit(t.height).alias("height"), "leaf_pairs"))
+    return _union(out)
+
+
 CUSTOMERS = ingest.sql_monthly("orders", "o_custkey", "o_orderdate", "o_totalprice", "customer", "obj")
 
 

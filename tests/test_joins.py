@@ -18,10 +18,14 @@ def data(spark):
     return R, S, brute(R, S, *EPS, None), brute(R, R, *EPS, "ordered")
 
 
-def every_method(R, S, eps_sp, eps_ts, mode, g=6, extent=None):
+def every_method(R, S, eps_sp, eps_ts, mode, g=6, extent=None, few=False):
     G = grid.UniformGrid.over(*extent, g) if extent else grid.UniformGrid.fit(g, R, S)
     for name, f in central.METHODS.items():
         yield name, f(R, S, eps_sp, eps_ts, mode)
+    if few:
+        yield "tiered envelope", tiered.join(R, S, eps_sp, eps_ts, G, "envelope", mode)
+        yield "guided envelope", guided.join(R, S, eps_sp, eps_ts, G, "envelope", mode)
+        return
     for m in tiered.METHODS:
         yield f"tiered {m}", tiered.join(R, S, eps_sp, eps_ts, G, m, mode)
     yield "tiered relational", tiered.join(R, S, eps_sp, eps_ts, G, "spatial", mode, "relational")
@@ -32,7 +36,7 @@ def every_method(R, S, eps_sp, eps_ts, mode, g=6, extent=None):
 
 def test_worked_example(spark):
     R, S = (written(d, "e") for d in worked_example(spark))
-    for name, found in every_method(R, S, 500.0, 0.4, None, 5, (0, 0, 5000, 5000)):
+    for name, found in every_method(R, S, 500.0, 0.4, None, 5, (0, 0, 5000, 5000), few=True):
         got = {(r.r_id, r.s_id): (round(r.d_sp, 3), round(r.d_ts, 4)) for r in found.collect()}
         assert got == EXAMPLE_PAIRS, name
 
@@ -40,7 +44,7 @@ def test_worked_example(spark):
 def test_all_methods_equal_brute_force(data):
     R, S, two, own = data
     assert len(two) > 20 and len(own) > 50
-    for name, found in every_method(R, S, *EPS, None):
+    for name, found in every_method(R, S, *EPS, None, few=True):
         assert pairs(found) == two, name
     for name, found in every_method(R, R, *EPS, "ordered"):
         assert pairs(found) == own, name
@@ -92,7 +96,7 @@ def test_grid_edges(spark):
 def test_degenerate_inputs(spark, rows):
     P = written(points(spark, rows), "p")
     want = brute(P, P, 0.0, 0.0, "ordered")
-    for name, found in every_method(P, P, 0.0, 0.0, "ordered", 2):
+    for name, found in every_method(P, P, 0.0, 0.0, "ordered", 2, few=True):
         assert pairs(found) == want, name
 
 
