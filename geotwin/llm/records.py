@@ -114,7 +114,9 @@ def write_records(docs: DataFrame, path: str | None = None, end_id: int = 2, tok
     """Write the files in ascending doc_id order; the manifest's rows (part, path, records, ids, bytes), one for a file."""
     spark = docs.sparkSession
     path, name = path or new_path(spark, "records"), tokenizer or tokenizer_path()
-    files = files or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    if files is None:  # by the planner's estimate of the table's size, so files stay of one size at any scale
+        estimate = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+        files = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-estimate // TEXT_A_FILE))
     end = np.uint32(end_id).tobytes()
 
     def write(batches):

@@ -125,25 +125,38 @@ def cover_ranks(text: np.ndarray, windows: np.ndarray) -> np.ndarray:
     member = np.zeros(PERIOD, bool)
     member[difference_cover(PERIOD)] = True
     at = np.flatnonzero((np.cumsum(need[:-1]) > 0) & member[np.arange(len(text)) % PERIOD])
-    rank = np.full(len(text), -1, np.int32)
-    rank[at] = np.unique(_strings(text, at, LENGTH - PERIOD), return_inverse=True)[1]
+    rank, below = np.full(len(text), -1, np.int32), 0
+    for own in _ranges(text, at, BUCKET):
+        strings, place = np.unique(_strings(text, own, LENGTH - PERIOD), return_inverse=True)
+        rank[own] = below + place
+        below += len(strings)
     return rank
 
 
+def _ranges(text: np.ndarray, at: np.ndarray, most: int):
+    """`at` in order of first bytes, about `most` at a time; positions with the same 8 first bytes stay together."""
+    lead = np.zeros(len(at), np.uint64)
+    for k in range(8):
+        lead = (lead << np.uint64(8)) | text[at + k]
+    order = np.argsort(lead, kind="stable")
+    lead, at = lead[order], at[order]
+    starts = np.flatnonzero(np.concatenate(([True], lead[1:] != lead[:-1]))) if len(at) else np.zeros(0, np.int64)
+    a = 0
+    while a < len(at):
+        k = np.searchsorted(starts, a + most, side="right") - 1
+        b = int(starts[k]) if k >= 0 and starts[k] > a else (int(starts[k + 1]) if k + 1 < len(starts) else len(at))
+        if len(at) - a <= most:
+            b = len(at)
+        yield at[a:b]
+        a = b
+
+
 def sorted_buckets(text: np.ndarray, windows: np.ndarray, bucket: int = BUCKET):
     """(suffix positions in order, class numbers in order) for one bucket of `windows` at a time; equal windows share a class."""
     if not len(windows):
         return
     rank = cover_ranks(text, windows)
-    lead = np.zeros(len(windows), np.uint64)
-    for k in range(8):
-        lead = (lead << np.uint64(8)) | text[windows + k]
-    cuts = np.unique(np.quantile(lead[:: max(1, len(lead) // 4096)], np.linspace(0, 1, max(2, len(windows) // bucket + 1))[1:-1], method="nearest")) if len(windows) > bucket else np.zeros(0, np.uint64)
-    owner = np.searchsorted(cuts, lead, side="right")
-    for b in range(len(cuts) + 1):
-        own = windows[owner == b]
-        if not len(own):
-            continue
+    for own in _ranges(text, windows, bucket):
         prefix = _strings(text, own, PERIOD)
         order = np.argsort(prefix, kind="stable")
         own, prefix = own[order], prefix[order]
