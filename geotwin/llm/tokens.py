@@ -80,16 +80,19 @@ class Encoder:
             words = text.translate(_SEPARATORS).split(" ") if "\t" in text or "\r" in text else text.replace("\n", " ").split(" ")
             ids = list(map(get, words))
             if None in ids:
-                new.update([w for w, i in zip(words, ids) if i is None])
-                later.append((len(out), words))
+                gaps = [k for k, i in enumerate(ids) if i is None]
+                new.update([words[k] for k in gaps])
+                later.append((len(out), ids, [(k, words[k]) for k in gaps]))
                 out.append(b"")
             else:
                 out.append(b"".join(ids))
         if new:
             self._learn(new)
-            get = self.pieces.__getitem__
-            for at, words in later:
-                out[at] = b"".join(map(get, words))
+            pieces = self.pieces
+            for at, ids, gaps in later:
+                for k, w in gaps:
+                    ids[k] = pieces[w]
+                out[at] = b"".join(ids)
         return out
 
     def _library(self, text: str) -> bytes:
@@ -101,6 +104,9 @@ class Encoder:
             if w in older:
                 pieces[w] = older[w]
                 continue
+            if w.isascii() and w.isalpha() and w.islower():
+                cores.add(w)
+                continue
             m = _PLAIN.fullmatch(w)
             if m:
                 core = m[1].lower()
