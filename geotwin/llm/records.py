@@ -116,7 +116,7 @@ def write_records(docs: DataFrame, path: str | None = None, end_id: int = 2, tok
     path, name = path or new_path(spark, "records"), tokenizer or tokenizer_path()
     if files is None:  # by the planner's estimate of the table's size, so files stay of one size at any scale
         estimate = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-        files = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-estimate // TEXT_A_FILE))
+        files = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-estimate // TEXT_A_FILE) if estimate < 1 << 55 else 1)  # no estimate: a huge one
     end = np.uint32(end_id).tobytes()
 
     def write(batches):
