@@ -155,7 +155,7 @@ def test_symbol_leaf_with_bits_used_up(spark):
     assert len(pairs(central.join_symbolic(same, same, 5.0, 0.1, w=4, M=10, max_bits=3))) == len(brute(same, same, 5.0, 0.1, "ordered"))
 
 
-def test_printed_bound_prunes_nothing_where_the_norm_does(data):
+def test_the_averaged_bound_prunes_less_than_the_norm(data):
     R = data[0]
     t = trees.build_envelope(R, 2, 5, k=1)
     kept = {b: descent.profile(t, t, descent.prune_envelope(*EPS, 24, b)).orderBy(F.desc("level")).first().kept for b in ("norm", "rms", "mean")}
