@@ -200,6 +200,31 @@ def _bands_gap(spark, sf):
     return p.select(F.col("r_label").alias("a"), F.col("s_label").alias("b"), F.round(envelopes.bands_gap("r_bands", "s_bands", 64), 4).alias("norm"))
 
 
+#: Groups of all rows: a label's rows dealt to so many parts, as the envelopes of whole labels nearly all meet.
+PARTS = 16
+PARTED = f"SELECT label * {PARTS} + id % {PARTS} AS grp, id // {PARTS} % 2 AS half, i, v FROM long JOIN embeddings ON id = vec_id"
+
+
+def _parted(spark, sf) -> DataFrame:
+    return _labelled(spark, sf).withColumn("grp", F.col("label") * PARTS + F.col("id") % PARTS).withColumn("half", F.expr(f"id div {PARTS} % 2"))
+
+
+@query("envelope_gap_all", LONG + f", env AS (SELECT grp, i, min(v) AS lo, max(v) AS hi FROM ({PARTED}) GROUP BY ALL) SELECT a.grp AS a, b.grp AS b, round({GAPS}, 4) AS norm, round({GAPS} / sqrt(64), 4) AS rms, round({GAPS} / 64, 4) AS mean FROM env a JOIN env b ON a.i = b.i AND a.grp < b.grp GROUP BY ALL")
+def _envelope_gap_all(spark, sf):
+    """Every row is in an envelope; `envelope_gap` takes a tenth of them, as its SQL does."""
+    e = written(_envelopes(_parted(spark, sf), "grp"), "envelopes")
+    p = kernels.sided(e, "r").join(kernels.sided(e, "s"), F.col("r_grp") < F.col("s_grp"))
+    return p.select(F.col("r_grp").alias("a"), F.col("s_grp").alias("b"), *[F.round(envelopes.envelope_gap("r_lo", "r_hi", "s_lo", "s_hi", 64, k), 4).alias(k) for k in ("norm", "rms", "mean")])
+
+
+@query("bands_gap_all", LONG + f", env AS (SELECT grp, half, i, min(v) AS lo, max(v) AS hi FROM ({PARTED}) GROUP BY ALL), g AS (SELECT a.grp AS a, b.grp AS b, {GAPS} AS g FROM env a JOIN env b ON a.i = b.i AND a.grp < b.grp GROUP BY a.grp, b.grp, a.half, b.half) SELECT a, b, round(min(g), 4) AS norm FROM g GROUP BY ALL")
+def _bands_gap_all(spark, sf):
+    e = _envelopes(_parted(spark, sf), "grp", "half").groupBy("grp").agg(F.collect_list(F.struct("lo", "hi")).alias("bands"))
+    e = written(e, "bands")
+    p = kernels.sided(e, "r").join(kernels.sided(e, "s"), F.col("r_grp") < F.col("s_grp"))
+    return p.select(F.col("r_grp").alias("a"), F.col("s_grp").alias("b"), F.round(envelopes.bands_gap("r_bands", "s_bands", 64), 4).alias("norm"))
+
+
 def _cell_boxes(df: DataFrame) -> DataFrame:
     return assign_cell(df, space(8)).groupBy("cell").agg(F.min("x").alias("xmin"), F.min("y").alias("ymin"), F.max("x").alias("xmax"), F.max("y").alias("ymax"))
 
