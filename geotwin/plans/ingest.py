@@ -91,14 +91,29 @@ def replicate(profiles: DataFrame, copies: int, per_neighbourhood: bool = True,
 # ---- inputs of the experiments ------------------------------------------------------------------------------------
 
 
-def default_copies(sf_dir: str) -> int:
-    return 4 if sf_dir.rstrip("/").endswith("sf0.1") else 10
+#: Copies of each profile, at every path.
+COPIES = 10
 
 
 def weekly(spark: SparkSession, sf_dir: str, copies: int | None = None, **options) -> DataFrame:
     """Replicated weekly profiles: the input of all experiments."""
     seeds = to_series(hour_of_week_profile(load(spark, sf_dir, "events")), "user_id", "slot", "v", 168)
-    return replicate(seeds.select("user_id", z_normalize("series").alias("series")), copies or default_copies(sf_dir), **options)
+    return replicate(seeds.select("user_id", z_normalize("series").alias("series")), copies or COPIES, **options)
+
+
+def first_objects(spark: SparkSession, sf_dir: str, size: int) -> DataFrame:
+    """Exactly size * users // SIZED_USERS objects: whole copies, then the last copy in order of id. Density grows, the area stays."""
+    seeds = load(spark, sf_dir, "events").select("user_id").distinct().count()
+    n = size * seeds // SIZED_USERS
+    whole, rest = divmod(n, max(1, seeds))
+    o = weekly(spark, sf_dir, whole + 1)
+    copy = F.col("id") % 1000
+    last = o.where(copy == whole).select("id").orderBy("id").limit(rest)
+    return o.where(copy < whole).unionByName(o.join(last, "id", "left_semi").select(*o.columns))
+
+
+#: Users of the table for which sizes are given; another table has objects in proportion.
+SIZED_USERS = 1500
 
 
 def venues(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -18,6 +18,9 @@ EPS_SP_VALUES = (100.0, 125.0, 150.0, 175.0, 200.0)
 EPS_TS_VALUES = (0.30, 0.35, 0.40, 0.45, 0.50)
 G_VALUES = (10, 20, 30, 40, 50, 60, 70)
 SHARES = (25, 50, 75, 100)
+#: Objects at 1,500 users; tables with other numbers of users have objects in proportion.
+CENTRAL_SIZES = (1000, 2000, 3000, 4000, 10_000, 20_000)
+DIST_SIZES = (10_000, 20_000, 30_000, 40_000)
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -44,7 +47,6 @@ def shown(pairs: DataFrame, *extra: str) -> DataFrame:
     return pairs.select("r_id", "s_id", F.round("d_sp", 4).alias("d_sp"), F.round("d_ts", 4).alias("d_ts"), *extra)
 
 
-# The SQL side is compared at the size where ten copies are the default.
 WEEKLY = ingest.sql_weekly(10)
 SHOWN = "CAST(r_id AS BIGINT) AS r_id, CAST(s_id AS BIGINT) AS s_id, round(d_sp, 4) AS d_sp, round(d_ts, 4) AS d_ts"
 
@@ -453,7 +455,7 @@ def w_central_eps_ts(spark, sf):
 
 
 def _copies(o: DataFrame, percent: int) -> DataFrame:
-    """The objects whose copy number is in the first `percent` of ten: density grows, the area stays."""
+    """The objects whose copy number is under `percent` of ten, as in the SQL (25 keeps 3 copies of 10, 75 keeps 8); exact sizes: `first_objects`."""
     return o.where(F.col("id") % 1000 * 10 < percent)
 
 
@@ -463,6 +465,19 @@ def w_central_size(spark, sf):
     return _union([_counted(f(EPS_SP, EPS_TS), m, "percent", p) for p in SHARES for m, f in central_runs(written(_copies(o, p), "share")).items()])
 
 
+def sized_sql(sizes: tuple[int, ...], methods: str, columns: str = "", join: str = "LEFT JOIN", counted: str = "count(d_sp)") -> str:
+    """Pairs of the objects up to each size, by their exact rank over all objects."""
+    copies = -(-max(sizes) // ingest.SIZED_USERS)
+    rank = f"ranked AS (SELECT id, row_number() OVER (ORDER BY id % 1000, id) AS place FROM obj), n AS (SELECT count(DISTINCT user_id) AS users FROM events)"
+    placed = "placed AS (SELECT pairs.*, greatest(a.place, b.place) AS place FROM pairs JOIN ranked a ON a.id = r_id JOIN ranked b ON b.id = s_id)"
+    return f"WITH {ingest.sql_weekly(copies)},\n{ingest.sql_pairs(EPS_SP, EPS_TS)},\n{rank},\n{placed}\nSELECT method, CAST(z AS INTEGER) AS size, {columns}{counted} AS pairs FROM {methods}, (SELECT * FROM n, (VALUES {values(sizes)}) AS w(z)) AS v {join} placed ON place <= z * users // {ingest.SIZED_USERS} GROUP BY ALL"
+
+
+@query("w_central_sizes", sized_sql(CENTRAL_SIZES, METHOD_ROWS))
+def w_central_sizes(spark, sf):
+    return _union([_counted(f(EPS_SP, EPS_TS), m, "size", z) for z in CENTRAL_SIZES for m, f in central_runs(written(ingest.first_objects(spark, sf, z), "sized")).items()])
+
+
 def dist_run(method: str, o: DataFrame, eps_sp: float, eps_ts: float, g: int) -> DataFrame:
     return tiered.join(o, o, eps_sp, eps_ts, space(g), "spatial") if method == "tiered" else guided.join(o, o, eps_sp, eps_ts, space(g))
 
@@ -489,6 +504,12 @@ def w_dist_size(spark, sf):
     return _union([_phases(dist_run(m, _copies(o, p), EPS_SP, EPS_TS, G), m, "percent", p) for m in ("tiered", "guided") for p in SHARES])
 
 
+@query("w_dist_sizes", sized_sql(DIST_SIZES, DIST_ROWS, f"{phase_sql(20)} AS phase, ", "JOIN", "count(*)"))
+def w_dist_sizes(spark, sf):
+    made = {z: written(ingest.first_objects(spark, sf, z), "sized") for z in DIST_SIZES}
+    return _union([_phases(dist_run(m, made[z], EPS_SP, EPS_TS, G), m, "size", z) for m in ("tiered", "guided") for z in DIST_SIZES])
+
+
 @query("w_dist_grid", f"WITH {WEEKLY},\n{ingest.sql_pairs(EPS_SP, EPS_TS)}\nSELECT method, CAST(g AS INTEGER) AS g, {phase_sql('g')} AS phase, count(*) AS pairs FROM {DIST_ROWS}, (VALUES {values(G_VALUES)}) AS v(g), pairs GROUP BY ALL")
 def w_dist_grid(spark, sf):
     o = objects(spark, sf)

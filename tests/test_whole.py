@@ -3,7 +3,10 @@ import numpy as np
 import pytest
 
 from geotwin import catalog
-from geotwin.plans import ingest
+from geotwin.operators import central
+from geotwin.plans import ingest, workloads
+
+from .test_catalog import duck  # noqa: F401
 
 SF = "/root/testdata/sf0.001"
 
@@ -29,3 +32,24 @@ def test_gaps_are_of_all_rows(spark):
     for a, b in pairs:
         assert one[a, b] == pytest.approx(gap(groups[a], groups[b]), abs=1e-4)
         assert two[a, b] == pytest.approx(min(gap(x, y) for x in halves[a].values() for y in halves[b].values()), abs=1e-4)
+
+
+def test_copies_do_not_depend_on_the_path(spark, tmp_path):
+    path = tmp_path / "sf0.1"
+    path.symlink_to(SF)
+    assert ingest.weekly(spark, str(path)).count() == ingest.weekly(spark, SF).count() == 150
+
+
+@pytest.mark.parametrize("size, n", [(1000, 10), (4000, 40), (20_000, 200), (2150, 21)])
+def test_sizes_are_exact(spark, size, n):
+    ids = sorted((r.id % 1000, r.id) for r in ingest.first_objects(spark, SF, size).select("id").collect())
+    everything = sorted((r.id % 1000, r.id) for r in ingest.weekly(spark, SF, 27).select("id").collect())
+    assert ids == everything[:n]
+
+
+def test_sizes_equal_sql(spark, duck):
+    want = {r[:2]: r[2] for r in duck.sql(catalog.oracle_sql()["w_central_sizes"]).fetchall()}
+    for size in (3000, 20_000):
+        o = ingest.first_objects(spark, SF, size)
+        assert central.join_cartesian(o, o, 150.0, 0.35).count() == want["envelope", size] > 0
+    assert {k for k in want} == {(m, z) for m in ("spatial", "symbolic", "envelope") for z in workloads.CENTRAL_SIZES}
