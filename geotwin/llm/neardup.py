@@ -1,9 +1,11 @@
 """Near-duplicate documents: ProbMinHash signatures, banding, exact verification, connected classes.
 
-Signatures. A text's five-word shingles weigh 1 + ln(count). Each shingle sends arrivals of a Poisson process whose
+Signatures. A text's distinct five-word shingles weigh 1 each, so that the similarity that is banded is the one that
+is verified, however often a shingle repeats. Each shingle sends arrivals of a Poisson process whose
 rate is its weight, seeded by the shingle alone, to random components; a component keeps the shingle of its first
 arrival. Arrivals stop once they are later than every component's first one. Two texts agree in a component with
-probability equal to their probability Jaccard similarity. Signatures are cut into bands; texts that share a band
+probability equal to their probability Jaccard similarity, at equal weights the Jaccard similarity of their shingle
+sets. Signatures are cut into bands; texts that share a band
 are candidates.
 
 Verification. Candidates form groups (connected over shared bands); within a group texts are linked where the Jaccard
@@ -93,8 +95,8 @@ def signature(items: np.ndarray, weights: np.ndarray, components: int = BANDS *
     return owner
 
 
-def band_hashes(items: np.ndarray, counts: np.ndarray, bands: int = BANDS, rows: int = ROWS) -> np.ndarray:
-    s = signature(items, 1 + np.log(counts), bands * rows).reshape(bands, rows)
+def band_hashes(items: np.ndarray, bands: int = BANDS, rows: int = ROWS) -> np.ndarray:
+    s = signature(items, np.ones(len(items)), bands * rows).reshape(bands, rows)
     h = np.arange(1, bands + 1, dtype=np.uint64) * np.uint64(0xA24BAED4963EE407)
     for k in range(rows):
         h = _mix(h * np.uint64(0x9E3779B97F4A7C15) + s[:, k])
@@ -115,10 +117,10 @@ def signed(docs: DataFrame) -> DataFrame:
         for batch in batches:
             n, bands = [], []
             for key, t in zip(batch.column("key").to_pylist(), batch.column("t").to_pylist()):
-                items, counts = ((), ()) if key in met else shingles(t)
+                items = () if key in met else shingles(t)[0]
                 met.add(key)
                 n.append(len(items))
-                bands.append(band_hashes(items, counts) if len(items) else None)
+                bands.append(band_hashes(items) if len(items) else None)
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("d", "carrier", "key")), pa.array(n, pa.int64()), pa.array(bands, pa.list_(pa.int64()))], ["d", "carrier", "key", "n", "bands"])
 
     return _keyed(docs).mapInArrow(work, "d long, carrier long, key binary, n long, bands array<long>")
