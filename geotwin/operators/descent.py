@@ -6,7 +6,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions import envelopes, kernels
+from ..functions import envelopes, kernels, symbols
 from ..functions.kernels import rect_buffer_intersects, rect_mindist, refine, self_mode_filter, sided
 from ..model import slack
 from .trees import ROOT, Tree
@@ -83,8 +83,20 @@ def range_search(tree: Tree, query: list[float], x: float, y: float, eps_sp: flo
     """Objects within both thresholds of one query: a descent against a tree of a single object."""
     spark = tree.nodes.sparkSession
     one = spark.createDataFrame([(0, float(x), float(y), [float(v) for v in query])], "id long, x double, y double, series array<double>")
-    from .trees import build_envelope, build_spatial
-
-    other = build_envelope(one, k=1) if tree.kind == "envelope" else build_spatial(one)
-    prune = prune or (prune_envelope(eps_sp, eps_ts, len(query), bound) if tree.kind == "envelope" else prune_spatial(eps_sp))
-    return frontier_join(other, tree, prune, eps_sp, eps_ts, None).select(F.col("s_id").alias("id"), "d_sp", "d_ts")
+    return range_search_all(tree, one, len(query), eps_sp, eps_ts, prune, bound).drop("query")
+
+
+def range_search_all(tree: Tree, queries: DataFrame, n: int, eps_sp: float, eps_ts: float, prune: Callable[[], Column] | None = None, bound: str = "norm") -> DataFrame:
+    """query, id, d_sp, d_ts of the objects within both thresholds of each query (an object with a series of length n), in one joint descent."""
+    from .trees import build_envelope, build_spatial, build_symbolic
+
+    if tree.kind == "symbol":
+        some = tree.nodes.select(F.size("lo")).first()
+        w = some[0] if some else 8
+        other, default = build_symbolic(queries, n, w, max_bits=min(8, 64 // w)), prune_symbolic(eps_ts, symbols.segment_lengths(n, w))
+    elif tree.kind == "envelope":
+        other, default = build_envelope(queries, k=1), prune_envelope(eps_sp, eps_ts, n, bound)
+    else:
+        other, default = build_spatial(queries), prune_spatial(eps_sp)
+    found = frontier_join(other, tree, prune or default, eps_sp, eps_ts, None)
+    return found.select(F.col("r_id").alias("query"), F.col("s_id").alias("id"), "d_sp", "d_ts")

@@ -298,11 +298,18 @@ def _descent_profile(spark, sf):
 @query("range_search_hybrid", f"WITH {VECTORS}, q AS (SELECT * FROM obj WHERE id = 7) SELECT obj.id, round(sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)), 4) AS d_sp, round(list_distance(obj.series, q.series), 4) AS d_ts FROM obj, q WHERE sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)) <= 6000 AND list_distance(obj.series, q.series) <= 11")
 def _range_search(spark, sf):
     o = written(ingest.vectors(spark, sf), "vectors")
-    q = o.where("id = 7").first()
-    found = descent.range_search(trees.build_envelope(o), q.series, q.x, q.y, 6000.0, 11.0)
+    found = descent.range_search_all(trees.build_envelope(o), o.where("id = 7"), 64, 6000.0, 11.0)
     return found.select("id", F.round("d_sp", 4).alias("d_sp"), F.round("d_ts", 4).alias("d_ts"))
 
 
+@query("range_search_hybrid_all", f"WITH {VECTORS}, q AS (SELECT * FROM obj WHERE id % 100 = 0) SELECT q.id AS query, obj.id, round(sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)), 4) AS d_sp, round(list_distance(obj.series, q.series), 4) AS d_ts FROM obj, q WHERE sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)) <= 6000 AND list_distance(obj.series, q.series) <= 11")
+def _range_search_all(spark, sf):
+    """All queries (every row whose id is divisible by 100) against all rows; `range_search_hybrid` has the one query of its SQL."""
+    o = written(ingest.vectors(spark, sf), "vectors")
+    found = descent.range_search_all(trees.build_envelope(o), o.where("id % 100 = 0"), 64, 6000.0, 11.0)
+    return found.select("query", "id", F.round("d_sp", 4).alias("d_sp"), F.round("d_ts", 4).alias("d_ts"))
+
+
 # ---- grid joins ---------------------------------------------------------------------------------------------------
 
 

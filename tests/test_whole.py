@@ -1,10 +1,13 @@
 """Queries do the whole job: no row of the input is left out."""
+import math
+
 import numpy as np
 import pytest
 
 from geotwin import catalog
-from geotwin.operators import central
+from geotwin.operators import central, descent, trees
 from geotwin.plans import ingest, workloads
+from geotwin.sources.tables import written
 
 from .test_catalog import duck  # noqa: F401
 
@@ -53,3 +56,13 @@ def test_sizes_equal_sql(spark, duck):
         o = ingest.first_objects(spark, SF, size)
         assert central.join_cartesian(o, o, 150.0, 0.35).count() == want["envelope", size] > 0
     assert {k for k in want} == {(m, z) for m in ("spatial", "symbolic", "envelope") for z in workloads.CENTRAL_SIZES}
+
+
+@pytest.mark.parametrize("kind", ["spatial", "envelope", "symbol"])
+def test_range_search_of_many_queries(spark, kind):
+    o = written(ingest.vectors(spark, SF), "vectors")
+    build = {"spatial": trees.build_spatial, "envelope": trees.build_envelope, "symbol": lambda d: trees.build_symbolic(d, 64, M=20)}[kind]
+    got = {(r.query, r.id) for r in descent.range_search_all(build(o), o.where("id % 100 = 0"), 64, 6000.0, 11.0).collect()}
+    rows = o.collect()
+    want = {(q.id, r.id) for q in rows if q.id % 100 == 0 for r in rows if math.hypot(q.x - r.x, q.y - r.y) <= 6000 and math.dist(q.series, r.series) <= 11}
+    assert got == want and len({q for q, _ in got}) == 5
