@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import join_stats, text_or_empty, written
+from .common import SMALL_ROWS, join_stats, text_or_empty, written
 
 SHINGLE_WORDS = 5
 THRESHOLD = 0.8
@@ -259,11 +259,16 @@ def verified(docs: DataFrame, groups: DataFrame, threshold: float = THRESHOLD) -
     return pairs.unionByName(written(more, "more-links"))
 
 
-def classes(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """doc_id and class_id of every row."""
+def _labelled(docs: DataFrame, threshold: float) -> tuple[DataFrame, DataFrame]:
+    """The written `signed` rows, and the (key, label) of linked texts."""
     table = written(signed(docs), "signatures")
     groups = written(candidate_groups(table), "groups")
-    labels = components(verified(docs, groups, threshold), "verified")
+    return table, components(verified(docs, groups, threshold), "verified")
+
+
+def classes(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """doc_id and class_id of every row."""
+    table, labels = _labelled(docs, threshold)
     own = table.groupBy("key").agg(F.min("d").alias("low"), F.count(F.lit(1)).alias("rows"))
     own = written(own.join(labels, "key", "left").select("key", F.coalesce("label", "key").alias("label"), "low", "rows"), "texts")
     # only texts with copies or links need their class looked up; a lone text is its own class
@@ -278,3 +283,30 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows whose doc_id is their class's smallest; of rows that repeat a doc_id, and of classes without any id, all stay."""
     ids = classes(docs).where(F.col("doc_id") == F.col("class_id")).select(F.col("doc_id").alias("__keep")).distinct()
     return docs.join(ids.hint("shuffle_hash"), F.col("doc_id").cast("long") == F.col("__keep"), "left_semi").unionByName(docs.where(F.col("doc_id").isNull()))
+
+
+def one_row_of_each(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """Exactly one row of each class: by smallest doc_id (nulls last), then text hash, then the other columns.
+
+    A row is found by doc_id and text, so neither repeats of an id nor rows without one bring a second row of a class.
+    Rows that equal in both are reduced by an aggregation, which combines copies before they are dealt out.
+    """
+    table, labels = _labelled(docs, threshold)
+    counted = table.groupBy("key", "d").agg(F.count(F.lit(1)).alias("rows"))
+    least = counted.groupBy("key").agg(F.min(F.struct(F.col("d").isNull().alias("none"), "d", "rows")).alias("least"))
+    placed = least.join(labels, "key", "left").select(F.coalesce("label", "key").alias("label"), F.struct("least.none", "least.d", "key", "least.rows").alias("least"))
+    kept = placed.groupBy("label").agg(F.min("least").alias("least")).select(F.col("least.d").alias("__d"), F.col("least.key").alias("__key"), F.col("least.rows").alias("__rows"))
+    kept = written(kept, "kept")
+    keyed = docs.withColumn("__text_key", F.unhex(F.md5(text_or_empty().cast("binary"))))
+    single = kept.where("__rows = 1 AND __d IS NOT NULL").hint("shuffle_hash")
+    out = keyed.join(single, (F.col("__text_key") == F.col("__key")) & (F.col("doc_id").cast("long") == F.col("__d")), "left_semi").select(*docs.columns)
+    several = kept.where("__rows > 1 OR __d IS NULL")
+    n = several.count()
+    if not n:
+        return out
+    # copies first become one row, so no text is hot in the join
+    if n <= SMALL_ROWS:
+        keyed = keyed.join(F.broadcast(several.select(F.col("__key").alias("__text_key"))), "__text_key", "left_semi")
+    rest = keyed.groupBy("__text_key", F.col("doc_id").cast("long").alias("__id")).agg(F.min(F.struct(*docs.columns)).alias("__row"))
+    rest = rest.join(several, (F.col("__text_key") == F.col("__key")) & F.col("__id").eqNullSafe(F.col("__d")), "left_semi")
+    return out.unionByName(rest.select("__row.*"))
