@@ -94,8 +94,8 @@ def log_mel(y: np.ndarray, rate: int) -> tuple[np.ndarray, np.ndarray]:
     """(frames, mels) log filterbank energies and the frames' log energies; at least one frame."""
     width, hop = round(rate * FRAME_S), round(rate * HOP_S)
     size = 1 << (width - 1).bit_length()
-    if len(y) < width:
-        y = np.concatenate((y, np.zeros(width - len(y), np.float32)))
+    # zeros fill the last frame, so every sample lies in one
+    y = np.concatenate((y, np.zeros(width + -(-max(0, len(y) - width) // hop) * hop - len(y), np.float32)))
     frames = np.lib.stride_tricks.sliding_window_view(y, width)[::hop]
     window, bank, mel, energy = np.hanning(width).astype(np.float32), mel_bank(rate, size), [], []
     for a in range(0, len(frames), BLOCK_FRAMES):
