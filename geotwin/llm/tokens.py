@@ -17,9 +17,28 @@ import numpy as np
 CACHE_PIECES = 600_000
 #: Characters of whole texts a worker keeps with their ids, so that copies are encoded once.
 CACHE_TEXTS = 6_000_000
-_SEPARATORS = str.maketrans({"\n": " ", "\t": " ", "\r": " "})
-#: A piece made of Latin letters and closing marks without an apostrophe: the marks are a word of their own.
-_PLAIN = re.compile(r"([a-zA-ZÀ-ÖØ-öø-ÿ]+)([.,!?;:*$%&|#()\"\-]*)")
+#: What the same vocabulary needs for words of lower-case letters between spaces: no normaliser, no pattern, no special tokens.
+_LOWER_WORDS = {"normalizer": None, "pre_tokenizer": {"type": "WhitespaceSplit"}, "post_processor": None, "added_tokens": []}
+
+
+def _byte_letters() -> dict[int, str]:
+    """Latin-1 letters as such vocabularies spell them: a character for each UTF-8 byte, bytes that don't print from U+0100 on."""
+    prints = [b for b in range(256) if 33 <= b < 127 or (161 <= b and b != 173)]
+    spelt = dict(zip(prints, map(chr, prints))) | {b: chr(256 + k) for k, b in enumerate(sorted({*range(256)} - {*prints}))}
+    return {c: "".join(spelt[b] for b in chr(c).encode()) for c in range(0xC0, 0x100)}
+
+
+_SPELT = _byte_letters()
+_CORE = re.compile(r"[a-zß-öø-ÿ]+")
+#: Bytes of printable ASCII, plain white space and Latin-1 letters.
+_LATIN = bytes([9, 10, 13, *range(32, 127), *(c for c in range(0xC0, 0x100) if c not in (0xD7, 0xF7))])
+#: Every ASCII mark as an exclamation mark.
+_AS_MARK = bytes(33 if 33 <= c < 127 and not chr(c).isalnum() else c for c in range(256))
+#: The pattern of such a tokenizer for lower-cased text without foreign characters.
+_PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^\t\n\r a-z0-9ß-öø-ÿ]+")
+#: What lies between plain white space, for any other text.
+_RUN = re.compile(r"[^ \t-\r]+")
+_MARKS = '.,!?;:"()-'
 
 
 def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
@@ -48,6 +67,7 @@ class Encoder:
             size = max(spec["model"]["vocab"].values()) + 1
             self.ends = np.zeros(max(size, self.library.get_vocab_size()), bool)
             self.ends[[i for t, i in spec["model"]["vocab"].items() if t.endswith(end)]] = True
+            self.lower = Tokenizer.from_str(json.dumps(spec | _LOWER_WORDS))
             self.pieces: dict[str, bytes] = {"": b""}
             self.older: dict[str, bytes] = {}
 
@@ -77,21 +97,21 @@ class Encoder:
             if any(s in text for s in self.special):
                 out.append(self._library(text))
                 continue
-            words = text.translate(_SEPARATORS).split(" ") if "\t" in text or "\r" in text else text.replace("\n", " ").split(" ")
-            ids = list(map(get, words))
+            parts = _parts(text)
+            ids = list(map(get, parts))
             if None in ids:
                 gaps = [k for k, i in enumerate(ids) if i is None]
-                new.update([words[k] for k in gaps])
-                later.append((len(out), ids, [(k, words[k]) for k in gaps]))
+                new.update([parts[k] for k in gaps])
+                later.append((len(out), ids, gaps, [parts[k] for k in gaps]))
                 out.append(b"")
             else:
                 out.append(b"".join(ids))
         if new:
             self._learn(new)
-            pieces = self.pieces
-            for at, ids, gaps in later:
-                for k, w in gaps:
-                    ids[k] = pieces[w]
+            found = self.pieces.__getitem__
+            for at, ids, gaps, parts in later:
+                for k, i in zip(gaps, map(found, parts)):
+                    ids[k] = i
                 out[at] = b"".join(ids)
         return out
 
@@ -99,40 +119,44 @@ class Encoder:
         return np.array(self.library.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint32).tobytes()
 
     def _learn(self, new: set[str]) -> None:
-        plain, cores, pieces, older = [], set(), self.pieces, self.older
-        for w in new:
-            if w in older:
-                pieces[w] = older[w]
-                continue
-            if w.isascii() and w.isalpha() and w.islower():
-                cores.add(w)
-                continue
-            m = _PLAIN.fullmatch(w)
-            if m:
-                core = m[1].lower()
-                plain.append((w, core, m[2]))
-                if core not in pieces:
-                    if core in older:
-                        pieces[core] = older[core]
-                    else:
-                        cores.add(core)
-                if m[2] and m[2] not in pieces:
-                    pieces[m[2]] = self._library(m[2])
-            else:
-                pieces[w] = self._library(w)
-        order = list(cores)
-        ids = np.array(self.library.encode_batch_fast([" ".join(order)], add_special_tokens=False)[0].ids, np.uint32) if order else np.zeros(0, np.uint32)
-        cut = np.flatnonzero(self.ends[ids]) + 1
-        if len(cut) == len(order) and (not len(cut) or cut[-1] == len(ids)):
-            raw, at = ids.tobytes(), 0
-            for core, to in zip(order, (4 * cut).tolist()):
-                pieces[core] = raw[at:to]
-                at = to
-        else:
-            for core in order:
-                pieces[core] = self._library(core)
-        for w, core, marks in plain:
-            pieces[w] = pieces[core] + pieces[marks]
+        """Ids of new pieces; words of lower-case letters go to the library in one call, split by their ends."""
+        pieces, older = self.pieces, self.older
+        if older:
+            again = new & older.keys()
+            pieces.update(zip(again, map(older.__getitem__, again)))
+            new -= again
+        words = list(filter(_CORE.fullmatch, new))
+        other = list(new.difference(words))
+        for w, e in zip(other, self.library.encode_batch_fast(other, add_special_tokens=False)):
+            pieces[w] = np.array(e.ids, np.uint32).tobytes()
+        if not words:
+            return
+        ids = np.array(self.lower.encode_batch_fast([" ".join(words).translate(_SPELT)], add_special_tokens=False)[0].ids, np.uint32)
+        cut = (4 * (np.flatnonzero(self.ends[ids]) + 1)).tolist()
+        if len(cut) != len(words) or cut[-1] != 4 * len(ids):
+            pieces.update((w, self._library(w)) for w in words)
+            return
+        raw, at = ids.tobytes(), 0
+        for w, to in zip(words, cut):
+            pieces[w] = raw[at:to]
+            at = to
+
+
+def _parts(text: str) -> list[str]:
+    """Pieces of a text whose ids, one after the other, are the text's ids: of Latin text words, digits and marks, else runs without white space."""
+    try:
+        raw = text.encode("latin-1")
+    except UnicodeEncodeError:
+        return _RUN.findall(text)
+    if raw.translate(None, _LATIN):
+        return _RUN.findall(text)
+    text = text.lower()
+    if b"'" in raw or b"!!" in raw.translate(_AS_MARK):  # marks that can't be set apart one by one
+        return _PARTS.findall(text)
+    for mark in _MARKS:
+        if mark in text:
+            text = text.replace(mark, f" {mark} ")
+    return text.split()
 
 
 def _drops_space(spec: dict) -> bool:
