@@ -30,12 +30,24 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; only where the session names none (tests) a local one is set."""
+    """The folder that driver and executors share, with its scheme; only where the session names none (tests) a local one is set.
+
+    A folder named without a scheme is one of the cluster's default file system, as for Spark itself.
+    """
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
         root = "file://" + tempfile.mkdtemp(prefix="shared-")
         spark.sparkContext.setCheckpointDir(root)
-    return root.rstrip("/") if "://" in root else "file://" + root.rstrip("/").removeprefix("file:")
+    if "://" in root:
+        return root.rstrip("/")
+    path = spark._jvm.org.apache.hadoop.fs.Path(root)
+    return _with_authority(str(path.getFileSystem(spark._jsc.hadoopConfiguration()).makeQualified(path).toString()))
+
+
+def _with_authority(uri: str) -> str:
+    """file:/x as file:///x, which readers outside Hadoop take too."""
+    scheme, rest = uri.rstrip("/").split(":", 1)
+    return f"{scheme}://{rest}" if not rest.startswith("//") else f"{scheme}:{rest}"
 
 
 def new_path(spark: SparkSession, name: str) -> str:

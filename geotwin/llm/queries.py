@@ -30,7 +30,7 @@ def op5_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_binary_records(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return records.read_records(spark, records.write_records(load(spark, sf_dir, "documents")))
+    return records.read_records(spark, records.write_files(load(spark, sf_dir, "documents")))
 
 
 def op7_probminhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,10 +6,13 @@ integers of the width the vocabulary needs. Beside each file lies an index: 16 b
 size, so a reader fetches records in any order without reading the file.
 
 Files are in ascending doc_id order: a range partition is a file. A task writes under a name of its own attempt and
-returns it, so files of lost or repeated attempts are never listed and a lost executor only repeats its tasks.
+returns it, so files of lost or repeated attempts are never listed and a lost executor only repeats its tasks;
+`sweep` deletes such files. The manifest, a row for each file, is a table: only sums of a thousand files each reach
+the driver.
 
-Defined results: a null or empty text is the end id alone; null doc_ids come first; rows with equal doc_id are
-neighbours in an order fixed by their text; an empty table gives no files and no rows; other columns are not read.
+Defined results: a null or empty text is the end id alone; null doc_ids come first; rows with equal or null doc_id
+are neighbours in an order fixed by their text (its first 64 characters, then its hash), and may fill several files,
+so that no id is one task's work; an empty table gives no files and no rows; other columns are not read.
 """
 from __future__ import annotations
 
@@ -21,10 +24,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import new_path, slices, text_or_empty
+from .common import new_path, slices, text_or_empty, written
 from .tokens import encoder, tokenizer_path
 
 MANIFEST = "part long, path string, records long, ids long, bytes long"
@@ -110,13 +113,17 @@ def _store(path: str):
     return fs.FileSystem.from_uri(path)
 
 
-def write_records(docs: DataFrame, path: str | None = None, end_id: int = 2, tokenizer: str | None = None, files: int | None = None) -> list[tuple]:
-    """Write the files in ascending doc_id order; the manifest's rows (part, path, records, ids, bytes), one for a file."""
+#: Files whose ids one row of the driver's sums counts.
+FILES_A_SUM = 1000
+
+
+def write_files(docs: DataFrame, path: str | None = None, end_id: int = 2, tokenizer: str | None = None, files: int | None = None) -> DataFrame:
+    """Write the files in ascending doc_id order; the manifest (part, path, records, ids, bytes), a written table with one row for a file."""
     spark = docs.sparkSession
     path, name = path or new_path(spark, "records"), tokenizer or tokenizer_path()
-    if files is None:  # by the planner's estimate of the table's size, so files stay of one size at any scale
-        estimate = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-        files = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-estimate // TEXT_A_FILE) if estimate < 1 << 55 else 1)  # no estimate: a huge one
+    if files is None:
+        size = docs.agg(F.sum(F.octet_length(text_or_empty()))).first()[0] or 0
+        files = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // TEXT_A_FILE))
     end = np.uint32(end_id).tobytes()
 
     def write(batches):
@@ -146,8 +153,27 @@ def write_records(docs: DataFrame, path: str | None = None, end_id: int = 2, tok
             yield pa.RecordBatch.from_pydict({"part": [part], "path": [f"{path}/part-{part:06d}-{own}.rec"], "records": [records], "ids": [n], "bytes": [at]})
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
-    dealt = rows.repartitionByRange(files, "doc_id").sortWithinPartitions("doc_id", "text")
-    return sorted(tuple(r) for r in dealt.mapInArrow(write, MANIFEST).collect())  # one row for a file
+    # ties of doc_id are split by text, and copies by where they come from, so no id fills a file beyond its share
+    order = ["doc_id", F.substring("text", 1, 64), F.xxhash64("text")]
+    dealt = rows.repartitionByRange(files, *order, F.spark_partition_id()).sortWithinPartitions(*order, "text")
+    return written(dealt.mapInArrow(write, MANIFEST), "manifest")
+
+
+def write_records(docs: DataFrame, path: str | None = None, end_id: int = 2, tokenizer: str | None = None, files: int | None = None) -> list[tuple]:
+    """`write_files` for few files: the manifest's rows as a list, in order."""
+    return sorted(tuple(r) for r in write_files(docs, path, end_id, tokenizer, files).collect())
+
+
+def sweep(path: str, manifest: DataFrame) -> int:
+    """Delete files under `path` that no row of the manifest names (left by lost attempts, once none runs); how many."""
+    from pyarrow import fs
+
+    store, folder = _store(path)
+    listed = {r.path.rsplit("/", 1)[1][:-4] for r in manifest.select("path").toLocalIterator()}
+    strays = [f.path for f in store.get_file_info(fs.FileSelector(folder)) if f.base_name[-4:] in (".rec", ".idx") and f.base_name[:-4] not in listed]
+    for f in strays:
+        store.delete_file(f)
+    return len(strays)
 
 
 def read_file(path: str) -> Iterator[bytes]:
@@ -191,14 +217,20 @@ def decoded(payload: bytes) -> tuple[int | None, np.ndarray]:
     return None if null else doc, np.frombuffer(payload, np.dtype(f"<u{width}"), offset=12)
 
 
-def read_records(spark: SparkSession, manifest: list[tuple]) -> DataFrame:
+def read_records(spark: SparkSession, manifest: DataFrame | list[tuple]) -> DataFrame:
     """doc_id, start, n_tokens and ids_crc32 of every record, from the files; start counts the ids of all records before."""
-    before, rows = 0, []
-    for part, path, _, ids, _ in manifest:
-        rows.append((path, before))
-        before += ids
-    if not rows:
-        return spark.createDataFrame([], "doc_id long, start long, n_tokens long, ids_crc32 long")
+    if not isinstance(manifest, DataFrame):
+        manifest = spark.createDataFrame(manifest, MANIFEST)
+    grouped = manifest.select("part", "path", "ids", F.floor(F.col("part") / FILES_A_SUM).alias("group"))
+    sums = sorted(tuple(r) for r in grouped.groupBy("group").agg(F.sum("ids"), F.count(F.lit(1))).collect())  # one row for FILES_A_SUM files
+    before, files, starts = 0, 0, []
+    for group, ids, n in sums:
+        starts.append((group, before))
+        before, files = before + ids, files + n
+    first = spark.createDataFrame(starts, "group long, first long")
+    running = F.sum("ids").over(Window.partitionBy("group").orderBy("part").rowsBetween(Window.unboundedPreceding, -1))
+    listed = grouped.withColumn("running", running).join(F.broadcast(first), "group")
+    listed = listed.select("path", (F.coalesce("running", F.lit(0)) + F.col("first")).alias("before")).repartition(max(1, files))
 
     def read(batches):
         for batch in batches:
@@ -213,7 +245,6 @@ def read_records(spark: SparkSession, manifest: list[tuple]) -> DataFrame:
                 if out:
                     yield _digest(out)
 
-    listed = spark.createDataFrame(rows, "path string, before long").repartition(len(rows), "path")
     return listed.mapInArrow(read, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
