@@ -5,8 +5,8 @@ its letters' vectors, each rotated by its distance from the n-gram's end; a text
 over its n-grams (lower-cased letters, any run of other characters being one gap). A language's prototype bundles the
 unit profiles of its sample texts; a text gets the language whose prototype has the largest cosine with its profile.
 
-The fit reads a bounded sample (`SAMPLE_A_LANGUAGE` rows a language, about); only sums of vectors reach the driver,
-one for each language and task. Prediction is one scan without a shuffle.
+The fit reads a bounded sample (`SAMPLE_A_LANGUAGE` rows a language, about) in one job; sums of vectors are merged
+in two steps, and one for each language reaches the driver. Prediction is one scan without a shuffle.
 
 Defined results: a null text or one without a letter is `und` with score 0; without any prototype all texts are
 `und`; ties go to the alphabetically first language; null doc_ids and repeated rows are kept as they are.
@@ -17,6 +17,7 @@ import functools
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -24,6 +25,9 @@ DIMENSIONS = 1024
 GRAM = 3
 SAMPLE_A_LANGUAGE = 4000
 UNKNOWN = "und"
+#: Groups into which the tasks' sums of a language are merged first.
+MERGE_WAYS = 256
+_SUMS = pa.schema([("lang", pa.string()), ("part", pa.int64()), ("v", pa.list_(pa.float64()))])
 
 
 @functools.lru_cache(maxsize=20_000)
@@ -81,11 +85,17 @@ def fit(rows: DataFrame, dimensions: int = DIMENSIONS, gram: int = GRAM, a_langu
                 if v is not None:
                     sums[lang] = sums.get(lang, 0) + v.astype(np.float64)
         if sums:
-            yield pa.RecordBatch.from_pydict({"lang": list(sums), "v": list(sums.values())})
+            yield pa.RecordBatch.from_pydict({"lang": list(sums), "part": [TaskContext.get().partitionId()] * len(sums), "v": list(sums.values())}, schema=_SUMS)
 
-    out: dict[str, np.ndarray] = {}
-    for r in sample.mapInArrow(bundle, "lang string, v array<double>").toLocalIterator():
-        out[r.lang] = out.get(r.lang, 0) + np.array(r.v)
+    def total(table):
+        table = table.sort_by("part")  # floating-point sums in one order, whatever order rows came in
+        vectors = table.column("v").combine_chunks().flatten().to_numpy().reshape(table.num_rows, -1)
+        return pa.Table.from_pydict({"lang": table.column("lang")[:1], "part": table.column("part")[:1], "v": [vectors.sum(axis=0)]}, schema=_SUMS)
+
+    # sums of tasks become sums of MERGE_WAYS groups, then one row a language: one job, and no task gets more than its share
+    sums, schema = sample.mapInArrow(bundle, "lang string, part long, v array<double>"), "lang string, part long, v array<double>"
+    merged = sums.groupBy("lang", F.pmod("part", F.lit(MERGE_WAYS))).applyInArrow(lambda _, t: total(t), schema).groupBy("lang").applyInArrow(lambda _, t: total(t), schema)
+    out = {r.lang: np.array(r.v) for r in merged.collect()}  # one row a language
     return {k: (v / (np.linalg.norm(v) or 1)).astype(np.float32) for k, v in sorted(out.items())}
 
 
