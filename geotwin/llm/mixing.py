@@ -2,12 +2,14 @@
 
 A source's target repetition rate is its target weight times all rows, over its own rows. Each row gets the number
 of copies that inverts a Poisson distribution of that mean at a value from 0 to 1 hashed from the seed and doc_id, so
-the draw is the same in every run and on every cluster. Copies are dealt to partitions by a hash of seed, doc_id and
-copy, and sorted by it: a global shuffle.
+the draw is the same in every run and on every cluster. Copies are dealt to partitions by a hash of seed, doc_id,
+text, copy and the input partition, and sorted by it: a global shuffle. Rows without an id, or with one id, are so
+spread like any others, and even equal rows go to as many partitions as they come from.
 
 Defined results: a null source is a source of its own; weights of absent sources are ignored and sources without a
-weight get none; rows with equal doc_id get equal counts; a null doc_id hashes as `null`; an empty table gives no
-rows; all columns of the input are kept.
+weight get none; rows with equal doc_id get equal counts; a row without doc_id draws by `null` and its text's MD5 (a
+null text by that of an empty one), so equal such rows get equal counts; an empty table gives no rows; all columns of
+the input are kept.
 """
 from __future__ import annotations
 
@@ -63,10 +65,13 @@ def replicate(docs: DataFrame, weights: dict[str | None, float] | None = None, s
     """The copies of all rows, with their columns, `copy` (from 1) and `copies` (a clash with an input column takes the name with _ behind)."""
     table = written(rates(docs, weights, temperature), "rates")
     name = lambda n: n + "_" if n in docs.columns else n
-    keyed = docs.withColumn("_source", F.coalesce(F.col("source").cast("string"), F.lit(_NULL)))
-    drawn = join_stats(keyed, table, "_source", "_rows").withColumn("_n", copies_of(seed, F.col("doc_id"), F.col("_rate")))
+    text = F.coalesce(F.col("text").cast("string"), F.lit("")) if "text" in docs.columns else F.lit("")
+    key = F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("null:"), F.md5(text.cast("binary"))))
+    # the tie-breaker depends on a row's content and input partition alone, so a repeated task deals its rows as before
+    keyed = docs.withColumns({"_source": F.coalesce(F.col("source").cast("string"), F.lit(_NULL)), "_key": key, "_tie": F.xxhash64(text, F.spark_partition_id())})
+    drawn = join_stats(keyed, table, "_source", "_rows").withColumn("_n", copies_of(seed, F.col("_key"), F.col("_rate")))
     copies = drawn.where("_n > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_n"))))
-    copies = copies.withColumn("_order", hash_52(seed, "order", F.col("doc_id"), F.col("_copy")))
+    copies = copies.withColumn("_order", hash_52(seed, "order", F.col("_key"), F.col("_tie"), F.col("_copy")))
     dealt = copies.repartition("_order").sortWithinPartitions("_order")
     return dealt.select(*docs.columns, F.col("_copy").alias(name("copy")), F.col("_n").alias(name("copies")))
 
@@ -83,7 +88,7 @@ r AS (SELECT s.source, CAST(t.n AS DOUBLE) * pow(s.n, 0.5) / t.w / s.n AS rate F
 cdf(source, rate, k, p, c) AS (
   SELECT source, rate, 0, exp(-rate), exp(-rate) FROM r
   UNION ALL SELECT source, rate, k + 1, p * rate / (k + 1), c + p * rate / (k + 1) FROM cdf WHERE k < 20 + ceil(rate + 12 * sqrt(rate) + 20)),
-u AS (SELECT row_number() OVER () AS rid, doc_id, source, text, CAST(CAST('0x' || substr(md5('17:' || coalesce(CAST(doc_id AS VARCHAR), 'null')), 1, 13) AS BIGINT) AS DOUBLE) / 4503599627370496.0 AS u FROM documents),
+u AS (SELECT row_number() OVER () AS rid, doc_id, source, text, CAST(CAST('0x' || substr(md5('17:' || coalesce(CAST(doc_id AS VARCHAR), 'null:' || md5(coalesce(text, '')))), 1, 13) AS BIGINT) AS DOUBLE) / 4503599627370496.0 AS u FROM documents),
 k AS (SELECT rid, u.doc_id, u.source, u.text, count(*) FILTER (c <= u) AS copies FROM u JOIN cdf ON u.source IS NOT DISTINCT FROM cdf.source GROUP BY ALL)
 SELECT doc_id, source, CAST(unnest(range(1, copies + 1)) AS INTEGER) AS copy, CAST(copies AS INTEGER) AS copies, sha256(text) AS text_sha256 FROM k
 """
