@@ -7,10 +7,12 @@ each distinct line's hash to its shard, which probes its arrays and answers only
 move once, to meet those answers. Lines in more than HOT_SHARE of all line rows, of which there can be few, form a
 shard that is broadcast, so no shard gets a flood of probes for one line.
 
-A shard task first meets its arrays, then streams its probes: its memory does not grow with the number of probes.
+A shard task first meets its arrays, then streams its probes: its memory does not grow with the number of probes, and
+a task takes SHARDS_A_TASK shards one after the other.
 
-Defined results: a null or empty text is one empty line; a null doc_id counts as the largest id; rows with equal
-doc_id are one document; lines under 10 code points stay; an empty table gives no rows.
+Defined results: a null or empty text is one empty line; a null doc_id counts as the largest id, and all rows without
+one as one document; rows with equal doc_id are one document; lines under 10 code points stay; an empty table gives no
+rows. Answers go to rows by doc_id and, for rows without one, by a hash of the text, so these are no single key.
 """
 from __future__ import annotations
 
@@ -31,6 +33,7 @@ from .mph import MinimalHash
 MIN_CODE_POINTS = 10
 KEYS_A_SHARD = 200_000
 HOT_SHARE = 1 / 4096
+SHARDS_A_TASK = 16
 _SPACE = b" \t\n\x0b\x0c\r"
 _LAST = (1 << 63) - 1
 
@@ -52,26 +55,30 @@ def _hashes(text: bytes) -> list[bytes | None]:
 
 
 def _ids(docs: DataFrame) -> DataFrame:
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)).alias("d"), text_or_empty().cast("binary").alias("t"))
+    """d, the document; r, which rows with d an answer is for; t, the text's bytes."""
+    d = F.col("doc_id").cast("long")
+    t = text_or_empty().cast("binary")
+    return docs.select(F.coalesce(d, F.lit(_LAST)).alias("d"), F.when(d.isNull(), F.xxhash64(t)).otherwise(F.lit(0)).alias("r"), t.alias("t"))
 
 
 def _line_rows(docs: DataFrame, skip: list[bytes] = ()) -> DataFrame:
-    """(a, b, d): both halves of the hash of each distinct counted line of each document, without the lines in `skip`."""
+    """(a, b, d, r): both halves of the hash of each distinct counted line of each document, without the lines in `skip`."""
     skip = frozenset(skip)
 
     def work(batches):
         for batch in batches:
-            raw, doc = [], []
-            for d, t in zip(*(c.to_pylist() for c in batch.columns)):
+            raw, counts = [], []
+            for t in batch.column("t").to_pylist():
                 found = set(_hashes(t))
                 found.discard(None)
                 found -= skip
                 raw.extend(found)
-                doc.extend([d] * len(found))
+                counts.append(len(found))
             h = np.frombuffer(b"".join(raw), ">u8").astype(np.uint64).view(np.int64).reshape(-1, 2)
-            yield pa.RecordBatch.from_arrays([pa.array(h[:, 0]), pa.array(h[:, 1]), pa.array(doc, pa.int64())], ["a", "b", "d"])
+            d, r = (np.repeat(c, counts) for c in _columns(batch, "d", "r"))
+            yield pa.RecordBatch.from_arrays([pa.array(h[:, 0]), pa.array(h[:, 1]), pa.array(d), pa.array(r)], ["a", "b", "d", "r"])
 
-    return _ids(docs).mapInArrow(work, "a long, b long, d long")
+    return _ids(docs).mapInArrow(work, "a long, b long, d long, r long")
 
 
 class Shard:
@@ -133,11 +140,11 @@ def line_index(docs: DataFrame) -> tuple[DataFrame, int, list]:
 
 
 def _answers(docs: DataFrame, index: DataFrame, shards: int, hot: list) -> DataFrame:
-    """(d, drops): the first hash halves of the lines that document d loses, by probing the shards."""
+    """(d, r, drops), a written table: the first hash halves of the lines that rows (d, r) lose, by probing the shards."""
     skip = [np.array([r.a, r.b], np.int64).astype(">i8").tobytes() for r in hot]
-    probes = _line_rows(docs, skip).select(F.pmod("a", F.lit(shards)).cast("int").alias("shard"), F.lit(1).alias("kind"), "a", "b", "d", F.lit(None).cast("binary").alias("arrays"))
-    arrays = index.select("shard", F.lit(0).alias("kind"), *[F.lit(0).cast("long").alias(c) for c in "abd"], "arrays")
-    dealt = arrays.unionByName(probes).repartition(max(shards, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))), "shard").sortWithinPartitions("shard", "kind")
+    probes = _line_rows(docs, skip).select(F.pmod("a", F.lit(shards)).cast("int").alias("shard"), F.lit(1).alias("kind"), "a", "b", "d", "r", F.lit(None).cast("binary").alias("arrays"))
+    arrays = index.select("shard", F.lit(0).alias("kind"), *[F.lit(0).cast("long").alias(c) for c in "abdr"], "arrays")
+    dealt = arrays.unionByName(probes).repartition(max(-(-shards // SHARDS_A_TASK), int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))), "shard").sortWithinPartitions("shard", "kind")
 
     def probe(batches):
         own, arrays = None, None
@@ -152,12 +159,14 @@ def _answers(docs: DataFrame, index: DataFrame, shards: int, hot: list) -> DataF
                     continue
                 if own != shard[x]:
                     raise RuntimeError("a shard's arrays are missing")
-                a, b, d = _columns(batch.slice(x, y - x), "a", "b", "d")
+                a, b, d, r = _columns(batch.slice(x, y - x), "a", "b", "d", "r")
                 gone = arrays.drops(a, b, d)
                 if gone.any():
-                    yield pa.RecordBatch.from_arrays([pa.array(d[gone]), pa.array(a[gone])], ["d", "a"])
+                    yield pa.RecordBatch.from_arrays([pa.array(c[gone]) for c in (d, r, a)], ["d", "r", "a"])
 
-    return dealt.mapInArrow(probe, "d long, a long").groupBy("d").agg(F.collect_set("a").alias("drops"))
+    found = dealt.mapInArrow(probe, "d long, r long, a long")
+    # a table of its own: the join below can then split a document of very many rows while it runs
+    return written(found.groupBy("d", "r").agg(F.collect_set("a").alias("drops")), "answers")
 
 
 def _deduplicated(docs: DataFrame, columns: list[str], finish, schema: T.StructType) -> DataFrame:
@@ -184,8 +193,9 @@ def _deduplicated(docs: DataFrame, columns: list[str], finish, schema: T.StructT
                 results.append((b"\n".join(kept), len(lines), len(lines) - len(kept)))
             yield finish(batch, results)
 
-    wide = docs.select(*columns, F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)).alias("__d"), text_or_empty().cast("binary").alias("__t"))
-    joined = wide.join(answers.select(F.col("d").alias("__d"), F.col("drops").alias("__drops")).hint("shuffle_hash"), "__d", "left")
+    d, t = F.col("doc_id").cast("long"), text_or_empty().cast("binary")
+    wide = docs.select(*columns, F.coalesce(d, F.lit(_LAST)).alias("__d"), F.when(d.isNull(), F.xxhash64(t)).otherwise(F.lit(0)).alias("__r"), t.alias("__t"))
+    joined = wide.join(answers.toDF("__d", "__r", "__drops").hint("shuffle_hash"), ["__d", "__r"], "left")
     return joined.select(*columns, "__d", "__t", "__drops").mapInArrow(work, schema)
 
 
