@@ -29,7 +29,8 @@ PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 PIECES_WITH_IDS = PIECES + ", ids binary"
 #: Pieces that one ranking task orders, about.
 PIECES_A_BUCKET = 50_000
-#: Lengths, by count, that the third place of a combination may have.
+#: Bounds of the solver on the driver, not of the data: how many lengths, by count, the third place of a combination may
+#: have, and how often coordinate descent passes over all counts. What the solution leaves over is packed greedily.
 HEAVY_LENGTHS = 8
 SWEEPS = 40
 
@@ -139,21 +140,25 @@ def places(groups: list[tuple[list[tuple[int, int]], int]]) -> np.ndarray:
 
 
 def pack(pieces: DataFrame, window: int = WINDOW) -> DataFrame:
-    """`pieces` (read more than once: a written table) with sequence_id and offset. Column length is 1 to `window`."""
-    spark = pieces.sparkSession
+    """`pieces` (read more than once: a written table) with sequence_id and offset. Column length is 1 to `window`.
+
+    Pieces of a length are ranked in buckets by a hash of id, place, ids and, if there is one, column _part, so neither
+    rows without an id nor copies are one task's work.
+    """
+    spark, names = pieces.sparkSession, [c for c in pieces.columns if c != "_part"]
     hist = {r.length: r.n for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # at most `window` rows
     total = sum(hist.values())
     table = spark.sparkContext.broadcast(places(plan(hist, window)))  # bounded by `window` and the number of combinations
     buckets = max(1, math.ceil(total / PIECES_A_BUCKET))
-    dealt = pieces.withColumn("_bucket", F.pmod(F.xxhash64("doc_id", "start"), F.lit(buckets)))
+    dealt = pieces.withColumn("_bucket", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32", *[c for c in pieces.columns if c == "_part"]), F.lit(buckets)))
     first = (
         dealt.groupBy("length", "_bucket").agg(F.count(F.lit(1)).alias("_n"))
         .withColumn("_first", F.sum("_n").over(Window.partitionBy("length").orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)))
         .select("length", "_bucket", F.coalesce("_first", F.lit(0)).alias("_first"))
     )
     ranked = dealt.withColumn("_rank", F.row_number().over(Window.partitionBy("length", "_bucket").orderBy("doc_id", "start", "ids_crc32")) - 1)
-    ranked = ranked.join(first, ["length", "_bucket"]).withColumn("_rank", (F.col("_rank") + F.col("_first")).cast("long")).select(*pieces.columns, "_rank")
-    schema = pieces.schema.simpleString()[7:-1].replace(":", " ") + ", sequence_id long, offset long"
+    ranked = ranked.join(first, ["length", "_bucket"]).withColumn("_rank", (F.col("_rank") + F.col("_first")).cast("long")).select(*names, "_rank")
+    schema = pieces.select(*names).schema.simpleString()[7:-1].replace(":", " ") + ", sequence_id long, offset long"
 
     def place(batches):
         t = table.value
@@ -184,4 +189,4 @@ def sequences(packed: DataFrame, window: int = WINDOW, pad_id: int = 0) -> DataF
 
 def pack_documents(docs: DataFrame, window: int = WINDOW, end_id: int = 1, tokenizer: str | None = None) -> DataFrame:
     """The pieces of all documents with their places."""
-    return pack(written(token_pieces(docs, window, end_id, tokenizer), "pieces"), window)
+    return pack(written(token_pieces(docs, window, end_id, tokenizer).withColumn("_part", F.spark_partition_id()), "pieces"), window)
