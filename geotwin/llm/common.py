@@ -94,16 +94,18 @@ SMALL_ROWS, SMALL_BYTES = 20_000, 4 << 20
 HOT_SHARE = 1 / 256
 
 
-def join_stats(df: DataFrame, stats: DataFrame, key: str, count: str) -> DataFrame:
-    """Left join of `df` with one row a key, `stats` (a written table): broadcast behind a check of its size, else split.
+def join_stats(df: DataFrame, stats: DataFrame, key: str, count: str, how: str = "left") -> DataFrame:
+    """Left or inner join of `df` with one row a key, `stats` (a written table): broadcast behind a check of its size, else split.
 
     Beyond the check, rows of hot keys meet the few rows of hot keys by broadcast, and only the others are shuffled, so
     no key brings more than HOT_SHARE of all rows to a task. A null key matches nothing.
     """
-    size = stats.agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length(key)).alias("b"), F.sum(count).alias("rows")).first()
+    size = stats.agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length(F.col(key).cast("binary" if dict(stats.dtypes)[key] == "binary" else "string"))).alias("b"), F.sum(count).alias("rows")).first()
     if size.n <= SMALL_ROWS and (size.b or 0) <= SMALL_BYTES:
-        return df.join(F.broadcast(stats), key, "left")
+        return df.join(F.broadcast(stats), key, how)
     hot = stats.where(F.col(count) > size.rows * HOT_SHARE)
     keys = [r[0] for r in hot.select(key).collect()]  # fewer than 1 / HOT_SHARE
+    if not keys:
+        return df.join(stats, key, how)
     is_hot = F.coalesce(F.col(key).isin(keys), F.lit(False))
-    return df.where(is_hot).join(F.broadcast(hot), key, "left").unionByName(df.where(~is_hot).join(stats, key, "left"))
+    return df.where(is_hot).join(F.broadcast(hot), key, how).unionByName(df.where(~is_hot).join(stats, key, how))

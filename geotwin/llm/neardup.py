@@ -127,17 +127,25 @@ def signed(docs: DataFrame) -> DataFrame:
 
 
 def components(edges: DataFrame, name: str = "components") -> DataFrame:
-    """(key, label): the smallest key connected to each key of the written table `edges` (u, v), by large-star and small-star rounds."""
+    """(key, label): the smallest key connected to each key of the written table `edges` (u, v), by large-star and small-star rounds.
+
+    A node's least neighbour is looked up with `join_stats`, so the edges of a hub stay where they are and only the
+    hub's one row moves.
+    """
     edges = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where(F.col("u") != F.col("v")).distinct()
     edges, before = written(edges, name), None
+
+    def with_least(rows: DataFrame) -> DataFrame:
+        least = rows.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("degree"))
+        return join_stats(rows, written(least, f"{name}-least"), "u", "degree")
+
     while True:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("w"), F.least("u", "m").alias("m"))
-        large = both.join(low, F.col("u") == F.col("w")).where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v")).where(F.col("u") != F.col("v")).distinct()
-        low = large.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("w"), "m")
-        small = large.join(low, F.col("u") == F.col("w"))
-        small = small.select("v", "m").where(F.col("v") != F.col("m")).select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select(F.col("w").alias("u"), F.col("m").alias("v"))).distinct()
-        edges = written(small, name)
+        large = with_least(both).where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.least("u", "m").alias("v"))
+        large = written(large.where(F.col("u") != F.col("v")).distinct(), f"{name}-large")
+        small = with_least(large)
+        small = small.where(F.col("v") != F.col("m")).select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(large.groupBy("u").agg(F.min("v").alias("v")))
+        edges = written(small.distinct(), name)
         state = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(30,0)"))).first())
         if state == before:
             break
@@ -146,10 +154,15 @@ def components(edges: DataFrame, name: str = "components") -> DataFrame:
 
 
 def candidate_groups(table: DataFrame) -> DataFrame:
-    """(key, label, carrier, n, score) of texts that share a band with another text; score counts band-mates. `table`: `signed`, written."""
+    """(key, label, carrier, n, score) of texts that share a band with another text; score counts band-mates. `table`: `signed`, written.
+
+    A bucket that a large share of all texts is in meets its texts by broadcast, so no bucket is one task's work.
+    """
     buckets = table.where(F.col("bands").isNotNull()).select("key", F.explode("bands").alias("bucket"))
     shared = buckets.groupBy("bucket").agg(F.min("key").alias("low"), F.max("key").alias("high"), F.count(F.lit(1)).alias("mates")).where(F.col("low") < F.col("high"))
-    met = written(buckets.join(shared.drop("high"), "bucket").groupBy("key", "low").agg(F.sum("mates").alias("mates")), "bands")
+    shared = written(shared.drop("high"), "buckets")
+    met = join_stats(buckets, shared, "bucket", "mates", "inner").groupBy("key", "low").agg(F.sum("mates").alias("mates"))
+    met = written(met, "bands")
     groups = components(met.select(F.col("key").alias("u"), F.col("low").alias("v")), "candidates")
     scores = met.groupBy("key").agg(F.sum("mates").alias("score"))
     texts = table.groupBy("key").agg(F.min("carrier").alias("carrier"), F.max("n").alias("n"))
@@ -250,11 +263,13 @@ def verified(docs: DataFrame, groups: DataFrame, threshold: float = THRESHOLD) -
     # what the central texts have not brought into a large group's main class meets every block of the group
     classes = components(pairs.where(F.col("u").isNotNull()), "classes").select("key", F.col("label").alias("class"))
     classed = written(large.drop("class").select("key", "label", "score", "blocks", "block", "items").join(classes, "key", "left").withColumn("class", F.coalesce("class", "key")), "classed")
-    main = classed.groupBy("label", "class").agg(F.count(F.lit(1)).alias("m")).groupBy("label").agg(F.max(F.struct("m", "class")).alias("main")).select("label", F.col("main.class").alias("main"))
-    rest = classed.join(main, "label").where(F.col("class") != F.col("main"))
-    chunks = written(rest.groupBy("label").agg(F.sum(F.octet_length("items")).alias("b")).select("label", F.ceil(F.col("b") / (8 * BLOCK_SHINGLES)).cast("int").alias("chunks")), "chunks")
-    asking = rest.join(chunks, "label").select("key", "label", "score", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.pmod(F.xxhash64("key", F.lit(1)), F.col("chunks")).cast("int").alias("chunk"), "items", "class", F.lit(True).alias("asking"))
-    asked = classed.join(chunks, "label").select("key", "label", "score", "block", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), "items", "class", F.lit(False).alias("asking"))
+    main = classed.groupBy("label", "class").agg(F.count(F.lit(1)).alias("m")).groupBy("label").agg(F.max(F.struct("m", "class")).alias("main"), F.sum("m").alias("texts"))
+    main = written(main.select("label", F.col("main.class").alias("main"), "texts"), "main-classes")
+    rest = join_stats(classed, main, "label", "texts").where(F.col("class") != F.col("main")).drop("main", "texts")
+    chunks = rest.groupBy("label").agg(F.sum(F.octet_length("items")).alias("b"))
+    chunks = written(main.select("label", "texts").join(chunks, "label").select("label", "texts", F.ceil(F.col("b") / (8 * BLOCK_SHINGLES)).cast("int").alias("chunks")), "chunks")
+    asking = join_stats(rest, chunks, "label", "texts", "inner").select("key", "label", "score", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.pmod(F.xxhash64("key", F.lit(1)), F.col("chunks")).cast("int").alias("chunk"), "items", "class", F.lit(True).alias("asking"))
+    asked = join_stats(classed, chunks, "label", "texts", "inner").select("key", "label", "score", "block", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), "items", "class", F.lit(False).alias("asking"))
     more = asking.unionByName(asked).groupBy("label", "block", "chunk").applyInArrow(_walk(threshold), "u binary, v binary")
     return pairs.unionByName(written(more, "more-links"))
 
@@ -271,10 +286,10 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     table, labels = _labelled(docs, threshold)
     own = table.groupBy("key").agg(F.min("d").alias("low"), F.count(F.lit(1)).alias("rows"))
     own = written(own.join(labels, "key", "left").select("key", F.coalesce("label", "key").alias("label"), "low", "rows"), "texts")
-    # only texts with copies or links need their class looked up; a lone text is its own class
-    linked = own.where((F.col("rows") > 1) | (F.col("label") != F.col("key"))).select("label").distinct()
-    least = own.join(linked, "label", "left_semi").groupBy("label").agg(F.min("low").alias("class_id"))
-    looked_up = written(own.join(least, "label").select("key", "class_id", "rows", F.lit(True).alias("found")), "class-ids")
+    # only classes of two rows or more need their id looked up; a lone row is its own class
+    least = own.groupBy("label").agg(F.min("low").alias("class_id"), F.sum("rows").alias("size"), F.count(F.lit(1)).alias("texts")).where("size > 1")
+    looked_up = join_stats(own, written(least.drop("size"), "classes"), "label", "texts", "inner").select("key", "class_id", "rows", F.lit(True).alias("found"))
+    looked_up = written(looked_up, "class-ids")
     out = join_stats(table.select("d", "key"), looked_up, "key", "rows")
     return out.select(F.col("d").alias("doc_id"), F.when(F.col("found"), F.col("class_id")).otherwise(F.col("d")).alias("class_id"))
 
