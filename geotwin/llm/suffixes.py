@@ -1,21 +1,23 @@
 """Removal of long repeated byte strings by blockwise suffix sorting with a difference cover.
 
-What repeats is found in two steps, both exact.
+What repeats is found in two steps.
 
 1. Cutting into blocks. Every `LENGTH`-byte window chooses one of its 64-byte grams, the one of least hash, as its
-   anchor; equal windows choose equal anchors, so windows can only be equal if their anchors are. The run of windows
-   that share an anchor is a segment. Segments that occur twice, byte for byte, are repeated as a whole and need no
-   sorting; anchors that occur once are done. What is left (segments with a known anchor in a new surrounding, and one
-   copy of each repeated segment beside them) is dealt to blocks by anchor.
+   anchor; equal windows choose equal anchors, so windows can only be equal if their anchors are, and anchors that
+   occur once are done. The run of windows that share an anchor is a segment; a segment that follows itself (a text of
+   one character, or of a short period) is one row with a count. Copies are aggregated before anything is sorted:
+   segments of one anchor with the same 64-bit hash are one kind, and of each kind that occurs more than once two
+   copies are sorted, of any other the one there is. Kinds are dealt to blocks by anchor.
 
 2. Suffix sorting in a block. Positions of a difference cover (mod `PERIOD`) are ranked once by their next
    LENGTH - PERIOD bytes. Suffixes are then sorted one bucket (a range of first bytes) at a time: by their first
    PERIOD bytes, then, for ties, by three-way partition about a pivot, where a suffix and the pivot are compared at the
    first distance at which both are in the cover, by the ranks there, and last by their final PERIOD bytes. Memory is
-   bounded by the block's text, the cover's ranks and one bucket. Neighbours that stay equal are repeated windows.
+   bounded by the block's text, the cover's ranks and one bucket. Neighbours that stay equal are repeated windows, in
+   exact copies as in passages with new surroundings; what the sort finds in a kind holds for all its occurrences.
 
-An anchor with more than `HOT_SEGMENTS` different segments would not fit a block; its windows are counted by 128-bit
-hashes instead, with map-side combine.
+An anchor whose kinds hold more text than a block (`BLOCK_BYTES`) would not fit one task; its windows are told apart
+by 128-bit hashes instead, with map-side combine.
 
 Defined results: a null text is empty; texts under LENGTH bytes lose nothing; rows that repeat a text lose all of it;
 null or repeated doc_ids are fine (rows are then told apart by a hash of id and text); an empty table gives no rows.
@@ -32,7 +34,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import text_or_empty, written
+from .common import join_stats, text_or_empty, written
 
 LENGTH = 400
 GRAM = 64
@@ -40,7 +42,6 @@ PERIOD = 64
 #: Bytes of text that one block sorts, about, and suffixes that one bucket holds, about.
 BLOCK_BYTES = 2 << 20
 BUCKET = 1 << 16
-HOT_SEGMENTS = 20_000
 #: Texts are cut into runs of this many windows, so positions fit into the low bits of a key.
 CHUNK = 1 << 22
 _BYTE = np.random.default_rng(11).integers(0, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
@@ -70,9 +71,10 @@ def grams(b: np.ndarray, size: int, seed: int = 0) -> np.ndarray:
     return _mix(out)
 
 
-def segments(text: bytes) -> list[tuple[int, int, int, int]]:
-    """(anchor hash, segment hash, first window, windows) of the runs of windows that share an anchor."""
+def segments(text: bytes) -> list[tuple[int, int, int, int, int]]:
+    """(anchor hash, segment hash, first window, windows, times) of the runs of windows that share an anchor; `times` in a row."""
     out = []
+    last = (0, 0, 0, 0, 0)
     for base in range(0, len(text) - LENGTH + 1, CHUNK):
         part = text[base : base + CHUNK + LENGTH - 1]
         h = grams(np.frombuffer(part, np.uint8), GRAM)
@@ -88,7 +90,12 @@ def segments(text: bytes) -> list[tuple[int, int, int, int]]:
         first = np.concatenate(([0], np.flatnonzero(anchor[1:] != anchor[:-1]) + 1))
         count = np.diff(np.append(first, n))
         for a, s, k in zip(h[anchor[first]].view(np.int64).tolist(), first.tolist(), count.tolist()):
-            out.append((a, xxhash.xxh3_64_intdigest(part[s : s + k + LENGTH - 1]) - (1 << 63), base + s, k))
+            kind = xxhash.xxh3_64_intdigest(part[s : s + k + LENGTH - 1]) - (1 << 63)
+            if (a, kind, k) == (last[0], last[1], last[3]) and base + s == last[2] + k * last[4]:
+                last = out[-1] = (a, kind, last[2], k, last[4] + 1)
+            else:
+                last = (a, kind, base + s, k, 1)
+                out.append(last)
     return out
 
 
@@ -223,72 +230,87 @@ def _segment_rows(rows: DataFrame) -> DataFrame:
                     found, ids = [], []
             yield _segment_batch(found, ids)
 
-    return rows.select("__row", "__t").mapInArrow(work, "anchor long, segment long, start int, windows int, row long")
+    return rows.select("__row", "__t").mapInArrow(work, "anchor long, segment long, start int, windows int, times int, row long")
 
 
 def _segment_batch(found, ids):
-    cols = list(zip(*found)) or [()] * 4
-    return pa.RecordBatch.from_arrays([*(pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int32(), pa.int32()))), pa.array(ids, pa.int64())], ["anchor", "segment", "start", "windows", "row"])
+    cols = list(zip(*found)) or [()] * 5
+    kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32())
+    return pa.RecordBatch.from_arrays([*(pa.array(c, k) for c, k in zip(cols, kinds)), pa.array(ids, pa.int64())], ["anchor", "segment", "start", "windows", "times", "row"])
 
 
 def _sort_block(key, table):
+    """(anchor, segment, a, b): bytes of each piece, counted from its start, that repeated windows cover."""
     text = np.frombuffer(b"".join(table.column("bytes").to_pylist()), np.uint8)
     count = table.column("windows").to_numpy().astype(np.int64)
     size = count + LENGTH - 1
     base = np.cumsum(size) - size
     windows = np.repeat(base - (np.cumsum(count) - count), count) + np.arange(int(count.sum()))
     hit = repeated_windows(text, windows)
-    segment = np.searchsorted(base, hit, side="right") - 1
-    asked = table.column("alone").to_numpy(zero_copy_only=False)[segment] if len(hit) else np.zeros(0, bool)
-    hit, segment = hit[asked], segment[asked]
-    new = np.flatnonzero(np.concatenate(([True], (hit[1:] != hit[:-1] + 1) | (segment[1:] != segment[:-1])))) if len(hit) else np.zeros(0, np.int64)
-    last = np.append(new[1:], len(hit)) - 1
-    shift = table.column("start").to_numpy().astype(np.int64)[segment[new]] - base[segment[new]]
-    return pa.table({"row": pa.array(table.column("row").to_numpy()[segment[new]], pa.int64()), "a": pa.array(hit[new] + shift, pa.int64()), "b": pa.array(hit[last] + shift + LENGTH, pa.int64())})
+    piece = np.searchsorted(base, hit, side="right") - 1
+    new = np.flatnonzero(np.concatenate(([True], (hit[1:] != hit[:-1] + 1) | (piece[1:] != piece[:-1])))) if len(hit) else np.zeros(0, np.int64)
+    last, own = np.append(new[1:], len(hit))[: len(new)] - 1, piece[new]
+    columns = (table.column("anchor").to_numpy()[own], table.column("segment").to_numpy()[own], hit[new] - base[own], hit[last] - base[own] + LENGTH)
+    return pa.table({n: pa.array(c, pa.int64()) for n, c in zip(("anchor", "segment", "a", "b"), columns)})
 
 
-def _window_hashes(segments_: DataFrame) -> DataFrame:
+def _window_hashes(pieces: DataFrame) -> DataFrame:
+    names = ["x", "y", "anchor", "segment", "a"]
+
     def work(batches):
         for batch in batches:
-            for t, row, start, n in zip(*(batch.column(c).to_pylist() for c in ("bytes", "row", "start", "windows"))):
+            for t, anchor, segment, n in zip(*(batch.column(c).to_pylist() for c in ("bytes", "anchor", "segment", "windows"))):
                 b = np.frombuffer(t, np.uint8)
-                yield pa.RecordBatch.from_arrays([pa.array(grams(b, LENGTH, s).view(np.int64)) for s in (0, 1)] + [pa.array(np.full(n, row)), pa.array(start + np.arange(n))], ["x", "y", "row", "a"])
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in (*(grams(b, LENGTH, s).view(np.int64) for s in (0, 1)), np.full(n, anchor), np.full(n, segment), np.arange(n))], names)
+
+    return pieces.mapInArrow(work, "x long, y long, anchor long, segment long, a long")
+
 
-    return segments_.mapInArrow(work, "x long, y long, row long, a long")
+def kinds_to_sort(known: DataFrame) -> DataFrame:
+    """(anchor, segment, row, start, windows, wide): the copies of each kind of segment to be sorted; `wide` if their anchor's don't fit a block."""
+    place = lambda at: F.struct("row", at.alias("start"), "windows")
+    last = place((F.col("start") + F.col("windows") * (F.col("times") - 1)).cast("int"))
+    kinds = known.groupBy("anchor", "segment").agg(F.sum("times").alias("n"), F.min(place(F.col("start"))).alias("one"), F.max(last).alias("two"))
+    copies = kinds.select("anchor", "segment", F.explode(F.when(F.col("n") > 1, F.array("one", "two")).otherwise(F.array("one"))).alias("c"))
+    copies = written(copies.select("anchor", "segment", "c.*"), "copies-to-sort")
+    wide = copies.groupBy("anchor").agg(F.sum(F.col("windows") + (LENGTH - 1)).alias("b"), F.count(F.lit(1)).alias("copies")).where(F.col("b") > BLOCK_BYTES)
+    wide = written(wide.select("anchor", "copies", F.lit(True).alias("wide")), "wide-anchors")
+    return join_stats(copies, wide, "anchor", "copies").select("anchor", "segment", "row", "start", "windows", F.coalesce("wide", F.lit(False)).alias("wide"))
 
 
 def repeated_spans(rows: DataFrame) -> DataFrame:
     """(row, spans): byte ranges (a, b), not merged, that repeated strings cover, by row of `_rows`."""
     found = written(_segment_rows(rows), "segments")
-    kinds = found.groupBy("anchor", "segment").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("row", "start", "windows")).alias("one"))
-    by_anchor = Window.partitionBy("anchor")
-    kinds = kinds.withColumn("kinds", F.count(F.lit(1)).over(by_anchor)).withColumn("single", F.max((F.col("n") == 1).cast("int")).over(by_anchor))
-    kinds = written(kinds.where("n > 1 or kinds > 1"), "segment-kinds")
-    whole = found.join(kinds.where("n > 1").select("anchor", "segment"), ["anchor", "segment"], "left_semi")
-    spans = whole.select("row", F.col("start").cast("long").alias("a"), (F.col("start").cast("long") + F.col("windows") + (LENGTH - 1)).alias("b"))
-
-    need = kinds.where("kinds > 1 and single = 1").select("anchor", (F.col("n") == 1).alias("alone"), F.col("kinds") > HOT_SEGMENTS, "one.*").toDF("anchor", "alone", "hot", "row", "start", "windows")
-    asked = need.groupBy("row").agg(F.collect_list(F.struct("anchor", "alone", "hot", "start", "windows")).alias("asked"))
+    anchors = written(found.groupBy("anchor").agg(F.sum("times").alias("n")).where("n > 1"), "anchors")
+    known = written(join_stats(found, anchors, "anchor", "n", "inner").drop("n"), "known-segments")
+    asked = kinds_to_sort(known).groupBy("row").agg(F.collect_list(F.struct("anchor", "segment", "wide", "start", "windows")).alias("asked"))
     texts = rows.select(F.col("__row").alias("row"), "__t").join(asked.hint("shuffle_hash"), "row")
+    names, kinds = ["anchor", "segment", "wide", "windows", "bytes"], (pa.int64(), pa.int64(), pa.bool_(), pa.int32(), pa.binary())
 
     def cut(batches):
         for batch in batches:
             out = []
-            for row, t, parts in zip(*(c.to_pylist() for c in batch.columns)):
-                out += [(p["anchor"], p["alone"], p["hot"], row, p["start"], p["windows"], t[p["start"] : p["start"] + p["windows"] + LENGTH - 1]) for p in parts]
-            cols = list(zip(*out)) or [()] * 7
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.bool_(), pa.bool_(), pa.int64(), pa.int32(), pa.int32(), pa.binary()))], ["anchor", "alone", "hot", "row", "start", "windows", "bytes"])
+            for t, parts in zip(*(c.to_pylist() for c in batch.columns)):
+                out += [(p["anchor"], p["segment"], p["wide"], p["windows"], t[p["start"] : p["start"] + p["windows"] + LENGTH - 1]) for p in parts]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(list(zip(*out)) or [()] * 5, kinds)], names)
 
-    pieces = written(texts.select("row", "__t", "asked").mapInArrow(cut, "anchor long, alone boolean, hot boolean, row long, start int, windows int, bytes binary"), "pieces-to-sort")
-    size = pieces.agg(F.sum(F.octet_length("bytes")).alias("b"), F.max("hot").alias("hot")).first()
+    pieces = written(texts.select("__t", "asked").mapInArrow(cut, "anchor long, segment long, wide boolean, windows int, bytes binary"), "pieces-to-sort")
+    size = pieces.agg(F.sum(F.octet_length("bytes")).alias("b"), F.max("wide").alias("wide")).first()
     blocks = max(1, math.ceil((size.b or 0) / BLOCK_BYTES))
-    cold = pieces.where(~F.col("hot")).withColumn("block", F.pmod(F.xxhash64("anchor"), F.lit(blocks)))
-    spans = spans.unionByName(cold.groupBy("block").applyInArrow(_sort_block, "row long, a long, b long"))
-    if size.hot:
-        hashed = _window_hashes(pieces.where("hot"))
-        twice = hashed.groupBy("x", "y").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("x", "y")
-        spans = spans.unionByName(hashed.join(twice, ["x", "y"], "left_semi").select("row", "a", (F.col("a") + LENGTH).alias("b")))
-    return spans.groupBy("row").agg(F.collect_list(F.struct("a", "b")).alias("spans"))
+    dealt = pieces.where(~F.col("wide")).withColumn("block", F.pmod(F.xxhash64("anchor"), F.lit(blocks)))
+    covered = dealt.groupBy("block").applyInArrow(_sort_block, "anchor long, segment long, a long, b long")
+    if size.wide:
+        hashed = _window_hashes(pieces.where("wide"))
+        twice = hashed.groupBy("x", "y").agg(F.count(F.lit(1)).alias("n")).where("n > 1").withColumnRenamed("y", "_y")
+        again = join_stats(hashed, written(twice, "windows-twice"), "x", "n", "inner").where(F.col("y") == F.col("_y"))
+        covered = covered.unionByName(again.select("anchor", "segment", "a", (F.col("a") + LENGTH).alias("b")))
+    spans = covered.groupBy("anchor", "segment").agg(F.collect_set(F.struct("a", "b")).alias("covered"))
+    counts = known.groupBy("anchor", "segment").agg(F.sum("times").alias("n"))
+    spans = written(spans.join(counts, ["anchor", "segment"]).withColumnRenamed("anchor", "_anchor"), "kind-spans")
+    met = join_stats(known, spans, "segment", "n", "inner").where(F.col("anchor") == F.col("_anchor"))
+    # a segment that follows itself is repeated as a whole, and its times lie side by side
+    shift = lambda s: F.struct((s["a"] + F.col("start")).alias("a"), (s["b"] + F.col("start") + F.col("windows") * (F.col("times") - 1)).alias("b"))
+    return met.select("row", F.transform("covered", shift).alias("spans")).groupBy("row").agg(F.flatten(F.collect_list("spans")).alias("spans"))
 
 
 def merged(spans: list) -> list[tuple[int, int]]:

@@ -33,9 +33,9 @@ def got(docs):
     return Counter(tuple(r) for r in suffixes.repeat_digest(docs).collect())
 
 
-@pytest.mark.parametrize("hot, block", [(20_000, 2 << 20), (2, 100_000)])
-def test_whole_table(small, odd, empty, monkeypatch, hot, block):
-    monkeypatch.setattr(suffixes, "HOT_SEGMENTS", hot)
+@pytest.mark.parametrize("block", [2 << 20, 100_000, 1_500])
+def test_whole_table(small, odd, empty, monkeypatch, block):
+    """The smallest block holds two copies, so most anchors are told apart by window hashes."""
     monkeypatch.setattr(suffixes, "BLOCK_BYTES", block)
     for docs in (small, odd):
         assert got(docs) == brute(docs.collect())
@@ -80,3 +80,20 @@ def test_cover_meets_every_pair_of_residues():
     d = suffixes._common_distance(64)
     cover = set(suffixes.difference_cover(64).tolist())
     assert all((a + d[a, b]) % 64 in cover and (b + d[a, b]) % 64 in cover for a in range(64) for b in range(64))
+
+
+def test_a_text_of_one_character_or_period_is_few_rows():
+    for text in (b"x" * 50_000, b"abc" * 20_000, b"-=" * 9_000 + b"\n"):
+        found = suffixes.segments(text)
+        assert len(found) < 20
+        assert sum(k * times for _, _, _, k, times in found) == len(text) - 399
+
+
+def test_all_removed_bytes_come_from_the_sort(small, monkeypatch):
+    """Without the sort's answers nothing is removed: exact copies too are found by sorting."""
+    import pyarrow as pa
+
+    assert sum(r.n_removed for r in suffixes.repeat_digest(small).collect()) > 0
+    none = pa.table({n: pa.array([], pa.int64()) for n in ("anchor", "segment", "a", "b")})
+    monkeypatch.setattr(suffixes, "_sort_block", lambda key, table: none)
+    assert sum(r.n_removed for r in suffixes.repeat_digest(small).collect()) == 0
