@@ -2,22 +2,26 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .kernels import box_gap
 
 
-def envelope_agg(series: str = "series") -> tuple[Column, Column]:
-    """Aggregates (lo, hi) of a bounded group of series."""
-    fold = lambda pick: F.aggregate(F.slice(F.collect_list(series), 2, 1_000_000), F.collect_list(series)[0], lambda a, v: F.zip_with(a, v, lambda p, q: pick(p, q)))
-    return fold(F.least), fold(F.greatest)
+def group_envelopes(df: DataFrame, *keys: str, series: str = "series") -> DataFrame:
+    """The envelope (lo, hi) of each group's series: bounds by position, so a group of any size is combined before it moves.
+
+    Series without values bring nothing; a null value bounds nothing, NaN counts as the largest value.
+    """
+    by_place = df.select(*keys, F.posexplode(series).alias("_at", "_v")).groupBy(*keys, "_at").agg(F.min("_v").alias("_lo"), F.max("_v").alias("_hi"))
+    placed = F.sort_array(F.collect_list(F.struct("_at", "_lo", "_hi")))  # one entry a position
+    return by_place.groupBy(*keys).agg(placed.alias("_b")).select(*keys, F.col("_b._lo").alias("lo"), F.col("_b._hi").alias("hi"))
 
 
 def merge(bands) -> tuple[Column, Column]:
     """(lo, hi) around an array of envelopes."""
     lows, highs = F.transform(bands, lambda b: b["lo"]), F.transform(bands, lambda b: b["hi"])
-    fold = lambda arrays, pick: F.aggregate(F.slice(arrays, 2, 1_000_000), arrays[0], lambda a, v: F.zip_with(a, v, lambda p, q: pick(p, q)))
+    fold = lambda arrays, pick: F.aggregate(F.slice(arrays, 2, F.size(arrays)), F.get(arrays, F.lit(0)), lambda a, v: F.zip_with(a, v, lambda p, q: pick(p, q)))
     return fold(lows, F.least), fold(highs, F.greatest)
 
 

@@ -1,9 +1,9 @@
 """Joins of block pairs: rows of both sides that share a block number, by a pluggable local index.
 
 Two physical forms give the same pairs. 'relational' is an equi-join on the block with both criteria as filters.
-'kernel' brings a block pair's rows together in one Arrow call and prunes leaf pairs with a local index: 'spatial'
-(rectangles of curve-ordered leaves), 'symbolic' (leaves of like words), 'envelope' (rectangles and envelopes).
-Blocks over `MAX_BLOCK` rows on a side are cut into chunks that meet chunk by chunk, so a dense cell fits in memory.
+'kernel' brings a block pair's rows together in one Arrow call, indexes both sides (`localindex`: 'spatial',
+'symbolic' or 'envelope'), descends both trees together and refines the leaf pairs that are left. In both, blocks over
+`MAX_BLOCK` rows on a side are cut into chunks that meet chunk by chunk, so a dense cell fits in memory.
 """
 from __future__ import annotations
 
@@ -12,93 +12,61 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions import envelopes, symbols
 from ..functions.kernels import matrix, pair_distances, planar_distance, refine, self_mode_filter, sided
 from ..model import slack
 from ..sources.tables import written
+from .localindex import LocalIndex, joint_descent
 
 MAX_BLOCK = 20_000
 RESULT = "r_id long, s_id long, d_sp double, d_ts double, tier string"
 COLUMNS = ["block", "tier", "id", "x", "y", "series"]
 
 
-def relational(r: DataFrame, s: DataFrame, eps_sp: float, eps_ts: float, self_mode: str | None) -> DataFrame:
-    left = sided(r.select(*COLUMNS), "r")
-    right = sided(s.select("block", "id", "x", "y", "series"), "s")
+def relational(r: DataFrame, s: DataFrame, eps_sp: float, eps_ts: float, self_mode: str | None, max_block: int = MAX_BLOCK) -> DataFrame:
+    r, s = _chunked(r.select(*COLUMNS), s.select(*COLUMNS), max_block)
+    left, right = sided(r, "r"), sided(s.drop("tier"), "s")
     near = planar_distance("r_x", "r_y", "s_x", "s_y") <= slack(eps_sp)
-    pairs = left.join(right, (F.col("r_block") == F.col("s_block")) & near & self_mode_filter(self_mode)).withColumnRenamed("r_tier", "tier")
+    same = (F.col("r_block") == F.col("s_block")) & (F.col("r__i") == F.col("s__i")) & (F.col("r__j") == F.col("s__j"))
+    pairs = left.join(right, same & near & self_mode_filter(self_mode)).withColumnRenamed("r_tier", "tier")
     return refine(pairs, eps_sp, eps_ts, ["tier"])
 
 
-def _leaves(x, y, series, method: str, M: int, k: int, w: int = 8, bits: int = 8) -> list[dict]:
-    """A local index of one level: leaves of at most M objects with what the method prunes by."""
-    if method == "symbolic":
-        means = symbols.np_paa(series, min(w, series.shape[1]))
-        order = np.argsort(symbols.np_paths(symbols.np_words(means, bits), bits), kind="stable")
-    else:
-        slabs = max(1, round((len(x) / M) ** 0.5))
-        slab = np.empty(len(x), np.int64)
-        slab[np.argsort(x, kind="stable")] = np.arange(len(x)) * slabs // max(1, len(x))
-        order = np.lexsort((y, slab))
+def matches(R: tuple, S: tuple, a: LocalIndex, b: LocalIndex, eps_sp: float, eps_ts: float, self_mode: str | None, bound: str) -> list[tuple]:
+    """(r ids, s ids, d_sp, d_ts) by leaf pair; a side is (ids, x, y, series matrix)."""
     out = []
-    for rows in np.array_split(order, max(1, -(-len(x) // M))):
-        leaf = {"rows": rows, "box": np.array([x[rows].min(), y[rows].min(), x[rows].max(), y[rows].max()])}
-        if method == "symbolic":
-            lo_t, hi_t = symbols.interval_table(bits)
-            word = symbols.np_words(means[rows], bits)
-            leaf |= {"lo": lo_t[word.min(0)], "hi": hi_t[word.max(0)]}
-        elif method == "envelope":
-            leaf["bands"] = envelopes.np_bands(series[rows], series[rows], k)
-        out.append(leaf)
+    for p, q in zip(*joint_descent(a, b, eps_sp, eps_ts, R[3].shape[1], bound)):
+        i, j = a.rows(p), b.rows(q)
+        d = np.sqrt((R[1][i][:, None] - S[1][j]) ** 2 + (R[2][i][:, None] - S[2][j]) ** 2)
+        near = d <= eps_sp
+        if self_mode:
+            near &= (R[0][i][:, None] != S[0][j]) if self_mode == "ordered" else (R[0][i][:, None] < S[0][j])
+        at, to = np.nonzero(near)
+        if len(at):
+            dist, ok = pair_distances(R[3][i[at]], S[3][j[to]], eps_ts)
+            out.append((R[0][i[at]][ok], S[0][j[to]][ok], d[at, to][ok], dist[ok]))
     return out
 
 
-def leaf_pairs(a: list[dict], b: list[dict], eps_sp: float, eps_ts: float, method: str, n: int, bound: str = "norm") -> list[tuple[dict, dict]]:
-    """Leaf pairs that may hold a match."""
-    e = slack(eps_sp)
-    if method == "symbolic":
-        weights = np.array(symbols.segment_lengths(n, min(8, n)), float)
-        lo, hi = (np.array([p[k] for p in b]) for k in ("lo", "hi"))
-        near = [np.flatnonzero(np.sqrt((np.maximum(0, np.maximum(p["lo"] - hi, lo - p["hi"])) ** 2 * weights).sum(1)) <= slack(eps_ts)) for p in a]
-    else:
-        box = np.array([q["box"] for q in b])
-        near = []
-        for p in a:
-            gx = np.maximum(0, np.maximum(p["box"][0] - box[:, 2], box[:, 0] - p["box"][2]))
-            gy = np.maximum(0, np.maximum(p["box"][1] - box[:, 3], box[:, 1] - p["box"][3]))
-            near.append(np.flatnonzero(np.hypot(gx, gy) <= e))
-    found = [(p, b[j]) for p, js in zip(a, near) for j in js]
-    if method == "envelope":
-        f = envelopes.scale(bound, n)
-        found = [(p, q) for p, q in found if envelopes.np_bands_gap(p["bands"], q["bands"]) * f <= slack(eps_ts)]
-    return found
-
-
-def _kernel(eps_sp: float, eps_ts: float, method: str, self_mode: str | None, M: int, k: int, bound: str):
+def result(parts: list[tuple], tiers: list[str]) -> pa.Table:
+    """Rows of RESULT from `matches`; a tier for each part."""
+    columns = [np.concatenate(c) for c in zip(*parts)] if parts else [np.zeros(0)] * 4
+    kinds = (pa.int64(), pa.int64(), pa.float64(), pa.float64())
+    names = [t for p, t in zip(parts, tiers) for _ in range(len(p[0]))]
+    return pa.table({**{c: pa.array(v, k) for c, v, k in zip(("r_id", "s_id", "d_sp", "d_ts"), columns, kinds)}, "tier": pa.array(names, pa.string())})
+
+
+def _kernel(eps_sp: float, eps_ts: float, method: str, self_mode: str | None, M: int | None, k: int, bound: str):
     def work(left: pa.Table, right: pa.Table) -> pa.Table:
-        parts = [[], [], [], [], []]
-        if left.num_rows and right.num_rows:
-            R, S = ([*(t.column(f"{p}_{c}").to_numpy() for c in ("id", "x", "y")), matrix(t.column(f"{p}_series"))] for t, p in ((left, "r"), (right, "s")))
-            tier = left.column("r_tier")[0].as_py()
-            own = [_leaves(*d[1:], method, M, k) for d in (R, S)]
-            for p, q in leaf_pairs(*own, eps_sp, eps_ts, method, R[3].shape[1], bound):
-                i, j = p["rows"], q["rows"]
-                d = np.sqrt((R[1][i][:, None] - S[1][j]) ** 2 + (R[2][i][:, None] - S[2][j]) ** 2)
-                near = d <= eps_sp
-                if self_mode:
-                    near &= (R[0][i][:, None] != S[0][j]) if self_mode == "ordered" else (R[0][i][:, None] < S[0][j])
-                a, b = np.nonzero(near)
-                if len(a):
-                    dist, ok = pair_distances(R[3][i[a]], S[3][j[b]], eps_ts)
-                    for part, v in zip(parts, (R[0][i[a]][ok], S[0][j[b]][ok], d[a, b][ok], dist[ok], np.full(int(ok.sum()), tier, object))):
-                        part.append(v)
-        kinds = (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.string())
-        return pa.table({c: pa.array(np.concatenate(v) if v else [], t) for c, v, t in zip(("r_id", "s_id", "d_sp", "d_ts", "tier"), parts, kinds)})
+        if not left.num_rows or not right.num_rows:
+            return result([], [])
+        R, S = ((*(t.column(f"{p}_{c}").to_numpy() for c in ("id", "x", "y")), matrix(t.column(f"{p}_series"))) for t, p in ((left, "r"), (right, "s")))
+        found = matches(R, S, *(LocalIndex.build(*d[1:], method, M, k) for d in (R, S)), eps_sp, eps_ts, self_mode, bound)
+        return result(found, [left.column("r_tier")[0].as_py()] * len(found))
 
     return work
 
 
-def kernel(r: DataFrame, s: DataFrame, eps_sp: float, eps_ts: float, self_mode: str | None, method: str = "spatial", M: int = 50, k: int = 2, bound: str = "norm", max_block: int = MAX_BLOCK) -> DataFrame:
+def kernel(r: DataFrame, s: DataFrame, eps_sp: float, eps_ts: float, self_mode: str | None, method: str = "spatial", M: int | None = None, k: int = 2, bound: str = "norm", max_block: int = MAX_BLOCK) -> DataFrame:
     r, s = r.select(*COLUMNS), s.select(*COLUMNS)
     r, s = _chunked(r, s, max_block)
     keys = ["block", "_i", "_j"]

@@ -1,4 +1,7 @@
-"""Joins with one index over each whole dataset, and the product they are measured against."""
+"""Joins with one index over each whole dataset, and the product they are measured against.
+
+Every join first sees to bad rows (`model.checked`, by `on_bad`); an empty side gives no pairs.
+"""
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
@@ -6,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions.kernels import hybrid_match, planar_distance, refine, self_mode_filter, series_distance, sided
 from ..functions.symbols import segment_lengths
+from ..model import checked
 from . import descent, trees
 
 
@@ -14,24 +18,28 @@ def length_of(df: DataFrame) -> int:
     return row[0] if row else 1
 
 
-def join_cartesian(R: DataFrame, S: DataFrame, eps_sp: float, eps_ts: float, self_mode: str | None = "ordered") -> DataFrame:
+def join_cartesian(R: DataFrame, S: DataFrame, eps_sp: float, eps_ts: float, self_mode: str | None = "ordered", on_bad: str = "raise") -> DataFrame:
     """The baseline: every pair is examined."""
+    R, S = checked(R, S, on_bad=on_bad)
     pairs = sided(R, "r").crossJoin(sided(S, "s")).where(self_mode_filter(self_mode) & hybrid_match(eps_sp, eps_ts))
     return pairs.select("r_id", "s_id", planar_distance("r_x", "r_y", "s_x", "s_y").alias("d_sp"), series_distance("r_series", "s_series").alias("d_ts"))
 
 
-def join_spatial(R, S, eps_sp, eps_ts, self_mode="ordered", m=10, M=50, spatial_test="mindist", prune_mixed=True) -> DataFrame:
+def join_spatial(R, S, eps_sp, eps_ts, self_mode="ordered", m=10, M=50, spatial_test="mindist", prune_mixed=True, on_bad="raise") -> DataFrame:
+    R, S = checked(R, S, on_bad=on_bad)
     left, right = _both(R, S, lambda d: trees.build_spatial(d, m, M))
     return descent.frontier_join(left, right, descent.prune_spatial(eps_sp, spatial_test), eps_sp, eps_ts, self_mode, prune_mixed)
 
 
-def join_symbolic(R, S, eps_sp, eps_ts, self_mode="ordered", w=8, M=250, max_bits=8, prune_mixed=True) -> DataFrame:
+def join_symbolic(R, S, eps_sp, eps_ts, self_mode="ordered", w=8, M=250, max_bits=8, prune_mixed=True, on_bad="raise") -> DataFrame:
+    R, S = checked(R, S, on_bad=on_bad)
     n = length_of(R)
     left, right = _both(R, S, lambda d: trees.build_symbolic(d, n, w, M, max_bits))
     return descent.frontier_join(left, right, descent.prune_symbolic(eps_ts, segment_lengths(n, w)), eps_sp, eps_ts, self_mode, prune_mixed)
 
 
-def join_envelope(R, S, eps_sp, eps_ts, self_mode="ordered", m=10, M=50, k=2, bound="norm", spatial_test="buffer", prune_mixed=True) -> DataFrame:
+def join_envelope(R, S, eps_sp, eps_ts, self_mode="ordered", m=10, M=50, k=2, bound="norm", spatial_test="buffer", prune_mixed=True, on_bad="raise") -> DataFrame:
+    R, S = checked(R, S, on_bad=on_bad)
     left, right = _both(R, S, lambda d: trees.build_envelope(d, m, M, k))
     return descent.frontier_join(left, right, descent.prune_envelope(eps_sp, eps_ts, length_of(R), bound, spatial_test), eps_sp, eps_ts, self_mode, prune_mixed)
 
@@ -44,9 +52,9 @@ def _both(R, S, build):
 METHODS = {"cartesian": join_cartesian, "spatial": join_spatial, "symbolic": join_symbolic, "envelope": join_envelope}
 
 
-def series_only(R: DataFrame, S: DataFrame, eps_ts: float, self_mode: str | None = "ordered") -> DataFrame:
+def series_only(R: DataFrame, S: DataFrame, eps_ts: float, self_mode: str | None = "ordered", on_bad: str = "raise") -> DataFrame:
     """Similar series wherever they are: the symbol tree join without a distance limit."""
-    return join_symbolic(R, S, float(1e18), eps_ts, self_mode)
+    return join_symbolic(R, S, float(1e18), eps_ts, self_mode, on_bad=on_bad)
 
 
 __all__ = ["METHODS", "join_cartesian", "join_envelope", "join_spatial", "join_symbolic", "length_of", "refine", "series_only"]

@@ -2,41 +2,56 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import envelopes, kernels, symbols
 from ..functions.kernels import rect_buffer_intersects, rect_mindist, refine, self_mode_filter, sided
 from ..model import slack
+from ..sources.tables import written
 from .trees import ROOT, Tree
 
 
-def prune_spatial(eps_sp: float, test: str = "mindist") -> Callable[[], Column]:
+@dataclass(frozen=True)
+class Prune:
+    """The node tests of a method: `near` on narrow rows, then, if there is one, `alike` on the envelopes of what is left."""
+
+    near: Callable[[], Column]
+    alike: Callable[[], Column] | None = None
+
+
+def prune_spatial(eps_sp: float, test: str = "mindist") -> Prune:
     if test == "buffer":
-        return lambda: rect_buffer_intersects(eps_sp)
-    return lambda: rect_mindist() <= slack(eps_sp)
+        return Prune(lambda: rect_buffer_intersects(eps_sp))
+    return Prune(lambda: rect_mindist() <= slack(eps_sp))
 
 
-def prune_symbolic(eps_ts: float, lengths: list[int]) -> Callable[[], Column]:
-    return lambda: kernels.box_gap("r_lo", "r_hi", "s_lo", "s_hi", lengths) <= slack(eps_ts)
+def prune_symbolic(eps_ts: float, lengths: list[int]) -> Prune:
+    return Prune(lambda: kernels.box_gap("r_lo", "r_hi", "s_lo", "s_hi", lengths) <= slack(eps_ts))
 
 
-def prune_envelope(eps_sp: float, eps_ts: float, n: int, bound: str = "norm", test: str = "buffer") -> Callable[[], Column]:
-    """The cheap rectangle test guards the envelope test."""
-    return lambda: F.when(prune_spatial(eps_sp, test)(), envelopes.bands_gap("r_bands", "s_bands", n, bound) <= slack(eps_ts)).otherwise(False)
+def prune_envelope(eps_sp: float, eps_ts: float, n: int, bound: str = "norm", test: str = "buffer") -> Prune:
+    """The cheap rectangle test comes before the envelope test."""
+    return Prune(prune_spatial(eps_sp, test).near, lambda: envelopes.bands_gap("r_bands", "s_bands", n, bound) <= slack(eps_ts))
 
 
 def _steps(tree: Tree, side: str) -> DataFrame:
-    """Rows (from, node, is_leaf, geometry): a node from its parent, and a leaf from itself, so the shorter tree's leaves wait."""
-    geometry = [c for c in ("xmin", "ymin", "xmax", "ymax", "bands", "lo", "hi") if c in tree.nodes.columns]
-    own = tree.nodes.where(F.col("is_leaf")).select(F.col("node").alias("from"), "node", "is_leaf", F.lit(True).alias("held"), *geometry)
-    down = tree.nodes.where(F.col("parent").isNotNull()).select(F.col("parent").alias("from"), "node", "is_leaf", F.lit(False).alias("held"), *geometry)
+    """Rows (from, node, held, narrow geometry): a node from its parent, and a leaf from itself, so the shorter tree's leaves wait."""
+    geometry = [c for c in ("xmin", "ymin", "xmax", "ymax", "lo", "hi") if c in tree.nodes.columns]
+    own = tree.nodes.where(F.col("is_leaf")).select(F.col("node").alias("from"), "node", F.lit(True).alias("held"), *geometry)
+    down = tree.nodes.where(F.col("parent").isNotNull()).select(F.col("parent").alias("from"), "node", F.lit(False).alias("held"), *geometry)
     return sided(down.unionByName(own), side)
 
 
-def frontiers(left: Tree, right: Tree, prune: Callable[[], Column], prune_mixed: bool = True) -> list[tuple[DataFrame, DataFrame]]:
-    """(tested, kept) node pairs of each level. As many levels as the higher tree has, known beforehand: no job runs here."""
+def frontiers(left: Tree, right: Tree, prune: Prune, prune_mixed: bool = True, keep_levels: bool = False) -> list[tuple[DataFrame, DataFrame]]:
+    """(tested, kept) node pairs of each level. As many levels as the higher tree has, known beforehand.
+
+    Pairs carry node numbers and narrow geometry only; envelopes join the pairs whose rectangles are near. No job runs
+    here, unless `keep_levels` has each level written, for callers that read all of them.
+    """
     r, s = _steps(left, "r"), _steps(right, "s")
     top = "root" if left.kind == "symbol" else ROOT
     spark = left.nodes.sparkSession
@@ -46,47 +61,81 @@ def frontiers(left: Tree, right: Tree, prune: Callable[[], Column], prune_mixed:
     levels = max(1, max(left.height, right.height) - (1 if left.kind == "symbol" else 0))
     for _ in range(levels):
         tested = front.withColumnsRenamed({"r_node": "r_up", "s_node": "s_up"}).join(r, F.col("r_up") == F.col("r_from")).join(s, F.col("s_up") == F.col("s_from"))
-        keep = prune()
-        if not prune_mixed:  # a pair with one held leaf goes down unchecked
-            keep = (F.col("r_held") != F.col("s_held")) | keep
-        kept = tested.where(keep)
-        out.append((tested.select("r_node", "s_node"), kept.select("r_node", "s_node")))
-        front = kept.select("r_node", "s_node")
+        mixed = F.col("r_held") != F.col("s_held")  # without `prune_mixed`, a pair with one held leaf goes down unchecked
+        kept = tested.where(prune.near() if prune_mixed else mixed | prune.near()).select("r_node", "s_node", mixed.alias("mixed"))
+        if prune.alike:
+            bands = [sided(t.nodes.select("node", "bands"), side) for t, side in ((left, "r"), (right, "s"))]
+            alike = kept.join(bands[0], "r_node").join(bands[1], "s_node")
+            kept = alike.where(prune.alike() if prune_mixed else F.col("mixed") | prune.alike())
+        kept = kept.select("r_node", "s_node")
+        if keep_levels:
+            tested, kept = written(tested.select("r_node", "s_node"), "tested"), written(kept, "kept")
+        out.append((tested.select("r_node", "s_node"), kept))
+        front = kept
     return out
 
 
-def frontier_join(left: Tree, right: Tree, prune: Callable[[], Column], eps_sp: float, eps_ts: float, self_mode: str | None = "ordered", prune_mixed: bool = True) -> DataFrame:
-    """r_id, s_id, d_sp, d_ts of all qualifying pairs."""
+def frontier_join(left: Tree, right: Tree, prune: Prune, eps_sp: float, eps_ts: float, self_mode: str | None = "ordered", prune_mixed: bool = True) -> DataFrame:
+    """r_id, s_id, d_sp, d_ts of all qualifying pairs. Ids and locations meet first; series join the pairs that are near."""
     levels = frontiers(left, right, prune, prune_mixed)
-    leaves = levels[-1][1].distinct() if levels else None
-    r, s = sided(left.members, "r"), sided(right.members, "s")
+    leaves = levels[-1][1].distinct()
+    r, s = (sided(t.members.select("leaf", "id", "x", "y"), side) for t, side in ((left, "r"), (right, "s")))
     near = kernels.planar_distance("r_x", "r_y", "s_x", "s_y") <= slack(eps_sp)
     pairs = leaves.join(r, F.col("r_node") == F.col("r_leaf")).join(s, (F.col("s_node") == F.col("s_leaf")) & near & self_mode_filter(self_mode))
+    pairs = pairs.select("r_id", "r_x", "r_y", "s_id", "s_x", "s_y")
+    for tree, side in ((left, "r"), (right, "s")):
+        pairs = pairs.join(sided(tree.members.select("id", "series"), side), f"{side}_id")
     return refine(pairs, eps_sp, eps_ts)
 
 
-def profile(left: Tree, right: Tree, prune: Callable[[], Column]) -> DataFrame:
+def profile(left: Tree, right: Tree, prune: Prune) -> DataFrame:
     """Node pairs tested and kept by level: the pruning power."""
     out = None
-    for level, (tested, kept) in enumerate(frontiers(left, right, prune)):
+    for level, (tested, kept) in enumerate(frontiers(left, right, prune, keep_levels=True)):
         row = tested.agg(F.count(F.lit(1)).alias("tested")).crossJoin(kept.agg(F.count(F.lit(1)).alias("kept"))).withColumn("level", F.lit(level))
         out = row if out is None else out.unionByName(row)
     return out
 
 
-def probe_symbolic(tree: Tree, word_leaf: str) -> DataFrame:
-    """Objects of the leaf with a given word."""
-    return tree.members.where(F.col("leaf") == word_leaf)
+def word_of(query: list[float], w: int, max_bits: int) -> np.ndarray:
+    """The symbols of one series at the highest cardinality."""
+    return symbols.np_words(symbols.np_paa(np.array([query], float), w), max_bits)[0]
+
+
+def probe_symbolic(tree: Tree, query: list[float], w: int = 8, max_bits: int = 8) -> DataFrame:
+    """Objects of the one leaf that the query's word belongs to: from the root to the child whose interval has every mean.
+
+    An approximate search, as a near series may lie in another leaf; none if the query's word has no leaf.
+    """
+    lo_t, hi_t = symbols.interval_table(max_bits)
+    word = word_of(query, w, max_bits)
+    low, high = (F.array(*[F.lit(float(v)) for v in t[word]]) for t in (lo_t, hi_t))
+    inside = F.forall(F.arrays_zip(F.col("lo"), F.col("hi"), low.alias("a"), high.alias("b")), lambda z: (z["lo"] <= z["a"]) & (z["b"] <= z["hi"]))
+    leaf = tree.nodes.where(F.col("is_leaf") & inside).select(F.col("node").alias("leaf"))
+    return tree.members.join(F.broadcast(leaf), "leaf")  # one leaf at most
+
+
+def range_search_symbolic(tree: Tree, query: list[float], eps_ts: float) -> DataFrame:
+    """id and d_ts of all objects within eps_ts of one query: leaves by the bound of words, then exact distances."""
+    w = len(tree.nodes.select("lo").first()[0]) if not tree.nodes.isEmpty() else 8
+    lengths = symbols.segment_lengths(len(query), w)
+    means = symbols.np_paa(np.array([query], float), w)[0]
+    own = F.array(*[F.lit(float(v)) for v in means])
+    gaps = F.zip_with(F.arrays_zip("lo", "hi"), own, lambda b, q: F.greatest(F.lit(0.0), b["lo"] - q, q - b["hi"]))
+    bound = F.sqrt(F.aggregate(F.zip_with(gaps, F.array(*[F.lit(float(v)) for v in lengths]), lambda g, n: g * g * n), F.lit(0.0), lambda s, v: s + v))
+    near = tree.nodes.where(F.col("is_leaf") & (bound <= slack(eps_ts))).select(F.col("node").alias("leaf"))
+    distance = kernels.series_distance("series", F.array(*[F.lit(float(v)) for v in query]))
+    return tree.members.join(near, "leaf", "left_semi").select("id", distance.alias("d_ts")).where(F.col("d_ts") <= eps_ts)
 
 
-def range_search(tree: Tree, query: list[float], x: float, y: float, eps_sp: float, eps_ts: float, prune: Callable[[], Column] | None = None, bound: str = "norm") -> DataFrame:
+def range_search(tree: Tree, query: list[float], x: float, y: float, eps_sp: float, eps_ts: float, prune: Prune | None = None, bound: str = "norm") -> DataFrame:
     """Objects within both thresholds of one query: a descent against a tree of a single object."""
     spark = tree.nodes.sparkSession
     one = spark.createDataFrame([(0, float(x), float(y), [float(v) for v in query])], "id long, x double, y double, series array<double>")
     return range_search_all(tree, one, len(query), eps_sp, eps_ts, prune, bound).drop("query")
 
 
-def range_search_all(tree: Tree, queries: DataFrame, n: int, eps_sp: float, eps_ts: float, prune: Callable[[], Column] | None = None, bound: str = "norm") -> DataFrame:
+def range_search_all(tree: Tree, queries: DataFrame, n: int, eps_sp: float, eps_ts: float, prune: Prune | None = None, bound: str = "norm") -> DataFrame:
     """query, id, d_sp, d_ts of the objects within both thresholds of each query (an object with a series of length n), in one joint descent."""
     from .trees import build_envelope, build_spatial, build_symbolic
 

@@ -89,6 +89,33 @@ def blocks(df: DataFrame, grid: UniformGrid, eps_sp: float, side: str) -> DataFr
     return kept.withColumn("block", number.cast("long")).withColumn("tier", tier).drop("_cx", "_cy", "_b")
 
 
+def np_borders(grid: UniformGrid, cell: int, x: np.ndarray, y: np.ndarray, eps_sp: float) -> list[tuple[int, np.ndarray, int, int]]:
+    """For a cell's objects: (direction from 1, which of them are near that border, own block, facing block).
+
+    The own block is the number that `blocks` gives these rows as a side R, the facing block the one as a side S.
+    """
+    e, cx, cy = eps_sp * (1 + 1e-12) + 1e-9, cell % grid.g, cell // grid.g
+    left, low = grid.x0 + cx * grid.side, grid.y0 + cy * grid.side
+    border = {"x": (left + grid.side - x, x - left), "y": (low + grid.side - y, y - low)}
+    out = []
+    for k, (dx, dy) in enumerate(DIRECTIONS):
+        nx, ny = cx + dx, cy + dy
+        if not (0 <= nx < grid.g and 0 <= ny < grid.g):
+            continue
+        near = np.ones(len(x), bool)
+        for axis, step in (("x", dx), ("y", dy)):
+            if step:
+                near &= border[axis][0 if step > 0 else 1] <= e
+        if near.any():
+            back = DIRECTIONS.index((-dx, -dy))
+            out.append((k + 1, near, cell * 16 + k + 1, (ny * grid.g + nx) * 16 + back + 1))
+    return out
+
+
+def tier_of(direction: int) -> str:
+    return "partition" if direction == 0 else "band" if direction <= 4 else "box"
+
+
 def replicas(df: DataFrame, grid: UniformGrid, eps_sp: float) -> DataFrame:
     """`df` once for each cell that its eps-buffer meets, in `block`: any eps, also over the cell side."""
     e = F.lit(eps_sp * (1 + 1e-12) + 1e-9)

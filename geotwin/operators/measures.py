@@ -4,7 +4,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import grid as grids, guided
@@ -36,6 +36,29 @@ def shipped_guided(R: DataFrame, S: DataFrame, eps_sp: float, eps_ts: float, gri
     return s.groupBy("tier").agg(F.count(F.lit(1)).alias("objects"), F.sum(F.size("series") + 3).cast("long").alias("raw_values"))
 
 
+def summary_volume(leaves: DataFrame) -> DataFrame:
+    """Rows of `guided.summarise`, and the bytes of numbers that they carry: what the guided join exchanges before raw rows."""
+    width = 8 + 4 + 4 + 8 + 32 + F.coalesce(F.octet_length("lo"), F.lit(0)) + F.coalesce(F.octet_length("hi"), F.lit(0))  # partition, direction, leaf, block, rectangle
+    return leaves.agg(F.count(F.lit(1)).alias("summaries"), F.coalesce(F.sum(width), F.lit(0)).cast("long").alias("summary_bytes"))
+
+
+def shuffled(spark: SparkSession, run: Callable[[], DataFrame]) -> dict:
+    """Seconds of one full evaluation, and what Spark's own stage records say of it: bytes written to shuffles, and stages run."""
+    store = spark.sparkContext._jsc.sc().statusStore()
+
+    def total() -> tuple[int, int]:
+        stages = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark.sparkContext._jvm.double, 0), None)
+        done = [stages.apply(k) for k in range(stages.size())]
+        return sum(x.shuffleWriteBytes() for x in done), len(done)
+
+    before, start = total(), time.perf_counter()
+    run().write.format("noop").mode("overwrite").save()
+    seconds = time.perf_counter() - start
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    after = total()
+    return {"seconds": seconds, "shuffle_bytes": after[0] - before[0], "stages": after[1] - before[1]}
+
+
 def saving(tiered: DataFrame, guided_: DataFrame) -> DataFrame:
     """1 - shipped(guided) / shipped(tiered), over all tiers."""
     a, b = (d.agg(F.coalesce(F.sum("objects"), F.lit(0)).alias(n)) for d, n in ((tiered, "tiered_objects"), (guided_, "guided_objects")))

@@ -1,10 +1,14 @@
-"""The tiered grid join: partitions, edge bands and corner boxes, each block pair joined on its own."""
+"""The tiered grid join: partitions, edge bands and corner boxes, each block pair joined on its own.
+
+Every join first sees to bad rows (`model.checked`, by `on_bad`); an empty side gives no pairs.
+"""
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import blockjoin, grid as grids
+from ..model import checked
+from . import blockjoin, grid as grids, home
 
 METHODS = ("spatial", "symbolic", "envelope")
 
@@ -13,8 +17,9 @@ def _phase():
     return F.when(F.col("tier") == "partition", "local").otherwise("cross")
 
 
-def join(R: DataFrame, S: DataFrame, eps_sp: float, eps_ts: float, grid: grids.UniformGrid, method: str = "spatial", self_mode: str | None = "ordered", form: str = "kernel", tiers: tuple[str, ...] | None = None, **options) -> DataFrame:
+def join(R: DataFrame, S: DataFrame, eps_sp: float, eps_ts: float, grid: grids.UniformGrid, method: str = "spatial", self_mode: str | None = "ordered", form: str = "kernel", tiers: tuple[str, ...] | None = None, on_bad: str = "raise", **options) -> DataFrame:
     """Pairs with tier and phase. One exchange carries all tiers: the block number says which pair of blocks a row is for."""
+    R, S = checked(R, S, on_bad=on_bad)
     r, s = grids.blocks(R, grid, eps_sp, "r"), grids.blocks(S, grid, eps_sp, "s")
     if tiers:
         r, s = r.where(F.col("tier").isin(*tiers)), s.where(F.col("tier").isin(*tiers))
@@ -22,8 +27,9 @@ def join(R: DataFrame, S: DataFrame, eps_sp: float, eps_ts: float, grid: grids.U
     return out.withColumn("phase", _phase())
 
 
-def join_replicated(R: DataFrame, S: DataFrame, eps_sp: float, eps_ts: float, grid, method: str = "spatial", self_mode: str | None = "ordered", form: str = "kernel", **options) -> DataFrame:
+def join_replicated(R: DataFrame, S: DataFrame, eps_sp: float, eps_ts: float, grid, method: str = "spatial", self_mode: str | None = "ordered", form: str = "kernel", on_bad: str = "raise", **options) -> DataFrame:
     """The same pairs in one pass: R once in its cell, S in every cell that its buffer meets; any eps_sp, also on quad cells."""
+    R, S = checked(R, S, on_bad=on_bad)
     if isinstance(grid, grids.QuadGrid):
         r, s = grid.place(R), grid.place(S, eps_sp)
     else:
@@ -32,15 +38,20 @@ def join_replicated(R: DataFrame, S: DataFrame, eps_sp: float, eps_ts: float, gr
     return blockjoin.relational(r, s, eps_sp, eps_ts, self_mode) if form == "relational" else blockjoin.kernel(r, s, eps_sp, eps_ts, self_mode, method, **options)
 
 
-def prepare(df: DataFrame, grid: grids.UniformGrid, table: str, buckets: int = 8) -> None:
-    """Store a dataset bucketed and sorted by cell, so that local phases of later queries need no exchange."""
-    grids.assign_cell(df, grid).write.mode("overwrite").bucketBy(buckets, "cell").sortBy("cell").saveAsTable(table)
+def prepare(df: DataFrame, grid: grids.UniformGrid, table: str, buckets: int = 8, method: str = "spatial", M: int | None = None, k: int = 2, on_bad: str = "raise") -> None:
+    """Store a dataset by cell, each partition with its local index of the method, for local phases with any thresholds."""
+    home.store(*checked(df, on_bad=on_bad), grid, table, method, M, k, buckets)
+
+
+def local_phase_prebuilt(spark, r_table: str, s_table: str, eps_sp: float, eps_ts: float, self_mode: str | None = "ordered", bound: str = "norm") -> DataFrame:
+    """The local tier over two stored tables, by their stored indexes: no exchange and no new index."""
+    return home.local_join(spark.table(r_table), spark.table(s_table), eps_sp, eps_ts, self_mode, bound).withColumn("phase", _phase())
 
 
-def local_phase_prebuilt(spark, r_table: str, s_table: str, eps_sp: float, eps_ts: float, self_mode: str | None = "ordered") -> DataFrame:
-    """The local tier over two stored tables: an equi-join on the bucket column."""
-    r, s = (spark.table(t).withColumnRenamed("cell", "block").withColumn("tier", F.lit("partition")) for t in (r_table, s_table))
-    return blockjoin.relational(r, s, eps_sp, eps_ts, self_mode).withColumn("phase", _phase())
+def join_prebuilt(R: DataFrame, S: DataFrame, r_table: str, s_table: str, eps_sp: float, eps_ts: float, grid: grids.UniformGrid, method: str = "spatial", self_mode: str | None = "ordered", **options) -> DataFrame:
+    """The whole tiered join: stored partitions and their indexes for the local phase, the datasets' bands and boxes for the cross phase."""
+    local = local_phase_prebuilt(R.sparkSession, r_table, s_table, eps_sp, eps_ts, self_mode)
+    return local.unionByName(join(R, S, eps_sp, eps_ts, grid, method, self_mode, tiers=("band", "box"), **options))
 
 
 def write_tiers(pairs: DataFrame, path: str) -> None:

@@ -3,7 +3,13 @@
 A tree is a table of nodes (node, parent, level, is_leaf, n_obj and the node's geometry) and a table of members (leaf
 and object). Spatial trees are packed along a space-filling curve: an object's rank on the curve gives its leaf, a
 node's number its parent, by division, so levels need one aggregation each and nothing is inserted one by one.
-Ranks come from counts of a fixed number of curve ranges, so no task sorts more than its range.
+Ranks come from one range-partitioned sort by curve code and id, whose ranges are of even size however dense a spot
+is, and from the sizes of these ranges.
+
+Symbol trees deepen only nodes that are too full, some bits a round; a second sort by path, leaves' first paths among
+the objects, tells each object its leaf. Objects move once in either build.
+
+Builders see to bad rows first (`model.checked`, which raises); an empty dataset gives a tree without nodes.
 """
 from __future__ import annotations
 
@@ -12,15 +18,18 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+import pyarrow.compute  # noqa: F401
+from pyspark import TaskContext
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import envelopes, symbols
 from ..functions.kernels import matrix
+from ..model import checked
 from ..sources.tables import written
 
-#: Ranges of the curve whose counts are held on the driver: a fixed number.
-CURVE_RANGES = 1 << 14
+#: Bits of a path that one round of a symbol tree looks ahead.
+ROUND_BITS = 4
 ROOT = -1
 
 
@@ -53,19 +62,26 @@ def curve_code(x: Column, y: Column, box: tuple[float, float, float, float]) ->
     return spread(cell(x, box[0], box[2])).bitwiseOR(F.shiftleft(spread(cell(y, box[1], box[3])), 1))
 
 
+def in_order(df: DataFrame, *keys: str) -> DataFrame:
+    """`df`, written, with _part and _at: the range partition of each row in order of `keys`, and its place there."""
+    n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    placed = df.repartitionByRange(n, *keys).sortWithinPartitions(*keys).withColumn("_seq", F.monotonically_increasing_id())
+    # the number holds the partition in its high bits and counts up from 0 within it
+    return written(placed.withColumn("_part", F.shiftright("_seq", 33).cast("int")).withColumn("_at", F.col("_seq").bitwiseAND(F.lit((1 << 33) - 1))).drop("_seq"), "in-order")
+
+
 def ranked(df: DataFrame) -> tuple[DataFrame, int]:
     """`df` with _rank, its place on the curve (ties by id), and the number of rows."""
     box = df.agg(F.min("x"), F.min("y"), F.max("x"), F.max("y")).first()
     if box[0] is None:
         return df.withColumn("_rank", F.lit(0).cast("long")), 0
-    coded = df.withColumn("_z", curve_code(F.col("x"), F.col("y"), tuple(map(float, box)))).withColumn("_range", F.shiftright("_z", 32 - 14).cast("int"))
-    counts = dict(coded.groupBy("_range").count().collect())  # at most CURVE_RANGES rows
+    sorted_ = in_order(df.withColumn("_z", curve_code(F.col("x"), F.col("y"), tuple(map(float, box)))), "_z", "id")
+    counts = dict(sorted_.groupBy("_part").count().collect())  # one row a partition
     first, total = {}, 0
     for k in sorted(counts):
         first[k], total = total, total + counts[k]
-    start = df.sparkSession.createDataFrame(list(first.items()), "_range int, _first long")
-    place = F.row_number().over(Window.partitionBy("_range").orderBy("_z", "id")) - 1
-    return coded.join(F.broadcast(start), "_range").withColumn("_rank", (F.col("_first") + place).cast("long")).drop("_range", "_first", "_z"), total
+    start = df.sparkSession.createDataFrame(list(first.items()), "_part int, _first long")
+    return sorted_.join(F.broadcast(start), "_part").withColumn("_rank", (F.col("_first") + F.col("_at")).cast("long")).drop("_part", "_at", "_first", "_z"), total
 
 
 def level_sizes(n: int, M: int) -> list[int]:
@@ -94,6 +110,7 @@ def build_envelope(df: DataFrame, m: int = 10, M: int = 50, k: int = 2) -> Tree:
 def _build(df: DataFrame, m: int, M: int, k: int | None) -> Tree:
     if not 2 <= 2 * m <= M + 1:
         raise ValueError("m must be at most half of M")
+    (df,) = checked(df)
     objects, n = ranked(df)
     sizes = level_sizes(n, M)
     members = written(objects.withColumn("leaf", share(F.col("_rank"), n, sizes[0])).drop("_rank"), "members")
@@ -144,50 +161,107 @@ def _summary(k: int, leaf: bool):
 def build_symbolic(df: DataFrame, n: int, w: int = 8, M: int = 250, max_bits: int = 8) -> Tree:
     """Nodes are words of mixed cardinality; a node with more than M objects splits on the next position in turn.
 
-    An object's symbols, bit by bit and position by position, make one number; a node is a prefix of it. All prefixes
-    are counted in one aggregation; a prefix is a node if its parent is too full, a leaf if it is not, or if its bits
-    are used up (a leaf may then hold more).
+    An object's symbols, bit by bit and position by position, make one number, its path; a node is a prefix of paths.
+    A prefix is a node if its parent is too full, a leaf if it is not, or if its bits are used up (a leaf may then hold
+    more). Rounds count the prefixes of the next ROUND_BITS lengths of objects in nodes that are still too full.
     """
     bits = w * max_bits
     if bits > 64:
         raise ValueError("w * max_bits is at most 64")
+    (df,) = checked(df)
 
     def coded(batches):
         for batch in batches:
             words = symbols.np_words(symbols.np_paa(matrix(batch.column("series")), w), max_bits) if batch.num_rows else np.zeros((0, w), int)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(symbols.np_paths(words, max_bits).view(np.int64))], [*batch.schema.names, "path"])
-
-    kept = df.select("id", "x", "y", "series")
-    objects = written(kept.mapInArrow(coded, "id long, x double, y double, series array<double>, path long"), "paths")
-    prefix = lambda p, length: F.expr(f"CASE WHEN {length} = 0 THEN 0L ELSE shiftrightunsigned({p}, {bits} - {length}) END")
-    lengths = F.sequence(F.lit(w), F.lit(bits))
-    counts = objects.select("path", F.explode(lengths).alias("len")).withColumn("prefix", prefix("path", "len")).groupBy("len", "prefix").agg(F.count(F.lit(1)).alias("n_obj"))
-    full = counts.where((F.col("n_obj") > M) & (F.col("len") < bits)).select((F.col("len") + 1).alias("len"), F.col("prefix").alias("up"))
-    with_up = counts.withColumn("up", F.shiftrightunsigned("prefix", 1))
-    deeper = with_up.where(F.col("len") > w).join(full, ["len", "up"], "left_semi")
-    found = written(with_up.where(F.col("len") == w).unionByName(deeper), "prefixes")
-    name = lambda length, p: F.concat_ws(":", F.col(length) if isinstance(length, str) else length, p)
+            # the first bit of 64 turned over, so that signed numbers sort as paths do
+            path = (symbols.np_paths(words, max_bits) << np.uint64(64 - bits)) ^ np.uint64(1 << 63)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(path.view(np.int64))], [*batch.schema.names, "path"])
+
+    objects = written(df.select("id", "x", "y", "series").mapInArrow(coded, "id long, x double, y double, series array<double>, path long"), "paths")
+    # a node's key: the least path under it, and its length
+    least = lambda length: F.expr(f"CASE WHEN {length} >= 64 THEN path ELSE path & shiftleft(-1L, 64 - {length}) END")
+    made, live, length = [], objects.select("path"), w
+    while True:
+        ahead = [length] if length == w else list(range(length, min(bits, length + ROUND_BITS - 1) + 1))
+        counts = live.select("path", F.explode(F.array(*[F.lit(k) for k in ahead])).alias("len")).withColumn("prefix", least("len")).groupBy("len", "prefix").agg(F.count(F.lit(1)).alias("n_obj"))
+        counts = written(counts, "prefixes")
+        level = counts.where(F.col("len") == length)
+        for k in ahead:
+            made.append(level)
+            if k < ahead[-1]:
+                full = level.where(F.col("n_obj") > M).select(F.col("prefix").alias("up"))
+                below = counts.where(F.col("len") == k + 1)
+                level = below.join(F.broadcast(full) if full.count() <= FEW_NODES else full, _up("prefix", k) == F.col("up"), "left_semi")
+        length = ahead[-1] + 1
+        full = level.where(F.col("n_obj") > M).select(F.col("prefix").alias("up"))
+        few = full.count()
+        if not few or length > bits:
+            break
+        live = live.join(F.broadcast(full) if few <= FEW_NODES else full, _up("path", length - 1) == F.col("up"), "left_semi")
+    found = made[0]
+    for level in made[1:]:
+        found = found.unionByName(level)
+    found = written(found, "symbol-prefixes")
+    name = lambda length, p: F.concat_ws(":", length, F.conv(F.hex(p.bitwiseXOR(F.lit(-(1 << 63)))), 16, 10))
     leaf = (F.col("n_obj") <= M) | (F.col("len") == bits)
 
     def geometry(batches):
         for batch in batches:
             length, path = batch.column("len").to_numpy().astype(np.int64), batch.column("prefix").to_numpy().astype(np.int64).view(np.uint64)
-            shifted = path << (bits - length).astype(np.uint64)
+            shifted = (path ^ np.uint64(1 << 63)) >> np.uint64(64 - bits)
             lo, hi = symbols.np_prefix_intervals(shifted, length, w, max_bits) if len(path) else (np.zeros((0, w)),) * 2
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(list(lo), pa.list_(pa.float64())), pa.array(list(hi), pa.list_(pa.float64()))], [*batch.schema.names, "lo", "hi"])
 
-    parent = F.when(F.col("len") == w, F.lit("root")).otherwise(name(F.col("len") - 1, F.col("up")))
-    below = found.select(name("len", F.col("prefix")).alias("node"), parent.alias("parent"), (F.col("len") - w + 1).alias("depth"), leaf.alias("is_leaf"), "n_obj", "len", "prefix")
-    below = below.mapInArrow(geometry, "node string, parent string, depth int, is_leaf boolean, n_obj long, len int, prefix long, lo array<double>, hi array<double>").drop("len", "prefix")
+    up = F.expr("prefix & shiftleft(-1L, 65 - len)")
+    parent = F.when(F.col("len") == w, F.lit("root")).otherwise(name(F.col("len") - 1, up))
+    below = found.select(name(F.col("len"), F.col("prefix")).alias("node"), parent.alias("parent"), (F.col("len") - w + 1).alias("depth"), leaf.alias("is_leaf"), "n_obj", "len", "prefix")
+    below = below.mapInArrow(geometry, "node string, parent string, depth int, is_leaf boolean, n_obj long, len int, prefix long, lo array<double>, hi array<double>")
     everything = F.array(*[F.lit(float("-inf"))] * w), F.array(*[F.lit(float("inf"))] * w)
-    root = found.where(F.col("len") == w).agg(F.sum("n_obj").alias("n_obj")).where("n_obj is not null").select(F.lit("root").alias("node"), F.lit(None).cast("string").alias("parent"), F.lit(0).alias("depth"), F.lit(False).alias("is_leaf"), "n_obj", everything[0].alias("lo"), everything[1].alias("hi"))
+    root = found.where(F.col("len") == w).agg(F.sum("n_obj").alias("n_obj")).where("n_obj is not null").select(F.lit("root").alias("node"), F.lit(None).cast("string").alias("parent"), F.lit(0).alias("depth"), F.lit(False).alias("is_leaf"), "n_obj", F.lit(0).alias("len"), F.lit(-(1 << 63)).cast("long").alias("prefix"), everything[0].alias("lo"), everything[1].alias("hi"))
     nodes = written(root.unionByName(below), "symbol-nodes")
-    leaves = nodes.where("is_leaf").select("node", F.split("node", ":")[0].cast("int").alias("len"), F.split("node", ":")[1].cast("long").alias("prefix"))
-    spots = [r[0] for r in leaves.select("len").distinct().collect()]  # at most w * max_bits numbers
-    placed = objects.select("id", "x", "y", "series", "path", F.explode(F.array(*[F.lit(s) for s in spots] or [F.lit(w)])).alias("len")).withColumn("prefix", prefix("path", "len"))
-    members = placed.join(leaves, ["len", "prefix"]).select("id", "x", "y", "series", F.col("node").alias("leaf"))
+    members = _leaf_of(objects, nodes.where("is_leaf").select(F.col("prefix").alias("path"), F.col("node").alias("leaf")))
     height = 1 + (nodes.agg(F.max("depth")).first()[0] or 0)
-    return Tree("symbol", nodes, written(members, "symbol-members"), height)
+    return Tree("symbol", nodes.drop("len", "prefix"), members, height)
+
+
+#: Nodes up to which a set of them is broadcast.
+FEW_NODES = 200_000
+
+
+def _up(column: str, length: int) -> Column:
+    """The least path under the prefix of `length` bits."""
+    return F.col(column).bitwiseAND(F.lit(-1 << (64 - length) if length < 64 else -1))
+
+
+def _leaf_of(objects: DataFrame, leaves: DataFrame) -> DataFrame:
+    """Objects with their leaf: the last one whose first path is not above theirs, in one sort of both by path."""
+    n = int(objects.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    columns = "id long, x double, y double, series array<double>, path long, leaf string, kind int"
+    marks = leaves.selectExpr("CAST(null AS long) AS id", "CAST(null AS double) AS x", "CAST(null AS double) AS y", "CAST(null AS array<double>) AS series", "path", "leaf", "0 AS kind")
+    both = objects.selectExpr("id", "x", "y", "series", "path", "CAST(null AS string) AS leaf", "1 AS kind").unionByName(marks)
+
+    def fill(batches):
+        part, last = TaskContext.get().partitionId(), None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            marked = batch.column("kind").to_numpy() == 0
+            at = np.maximum.accumulate(np.where(marked, np.arange(len(marked)), -1))
+            filled = batch.column("leaf").take(pa.array(np.where(at < 0, 0, at)))
+            filled = pa.compute.if_else(pa.array(at < 0), pa.scalar(last, pa.string()), filled)
+            last = filled[-1].as_py()
+            columns_ = [filled if c == "leaf" else batch.column(c) for c in batch.schema.names]
+            yield pa.RecordBatch.from_arrays([*columns_, pa.array(np.full(len(at), part, np.int32))], [*batch.schema.names, "part"])
+
+    placed = written(both.repartitionByRange(n, "path", "kind", "id").sortWithinPartitions("path", "kind", "id").mapInArrow(fill, columns + ", part int"), "symbol-members")
+    parts = placed.groupBy("part").agg(F.max(F.when(F.col("kind") == 0, F.struct("path", "leaf"))).alias("m")).collect()  # one row a partition
+    carried, leaf = [], None
+    for r in sorted(parts, key=lambda r: r.part):
+        carried.append((r.part, leaf))
+        leaf = r.m.leaf if r.m else leaf
+    start = objects.sparkSession.createDataFrame(carried, "part int, carried string")
+    found = placed.where("kind = 1").join(F.broadcast(start), "part")
+    return found.select("id", "x", "y", "series", F.coalesce("leaf", "carried").alias("leaf"))
 
 
 def statistics(tree: Tree) -> DataFrame:

@@ -107,7 +107,7 @@ def _asof(t, *_):
     return both_.withColumn("last", F.last("event_id", True).over(w)).where("is_day = 1").select("user_id", c("ts").cast("date").alias("day"), c("last").alias("event_id"))
 
 
-@add("knn_hybrid", f"WITH {VECTORS}, n AS (SELECT r.id AS r_id, s.id AS s_id, sqrt(pow(r.x - s.x, 2) + pow(r.y - s.y, 2)) AS d FROM obj r JOIN obj s ON r.id <> s.id WHERE r.id % 50 = 0 AND list_distance(r.series, s.series) <= 10.5), k AS (SELECT *, row_number() OVER (PARTITION BY r_id ORDER BY d, s_id) AS rank FROM n) SELECT r_id, s_id, round(d, 4) AS d_sp, CAST(rank AS INTEGER) AS rank FROM k WHERE rank <= 3")
+@add("knn_hybrid", f"WITH {VECTORS}, n AS (SELECT r.id AS r_id, s.id AS s_id, sqrt(pow(r.x - s.x, 2) + pow(r.y - s.y, 2)) AS d FROM obj r JOIN obj s ON r.id <> s.id WHERE r.id % 100 = 0 AND list_distance(r.series, s.series) <= 10.5), k AS (SELECT *, row_number() OVER (PARTITION BY r_id ORDER BY d, s_id) AS rank FROM n) SELECT r_id, s_id, round(d, 4) AS d_sp, CAST(rank AS INTEGER) AS rank FROM k WHERE rank <= 3")
 def _knn(t, spark, sf):
     """The 3 nearest in space among similar series: rings of doubling radius until every query has its 3."""
     from ..functions import kernels
@@ -115,7 +115,7 @@ def _knn(t, spark, sf):
     from ..operators.grid import UniformGrid
 
     o = tables.written(ingest.vectors(spark, sf), "vectors")
-    left, radius, found = o.where("id % 50 = 0"), 2000.0, None
+    left, radius, found = o.where("id % 100 = 0"), 2000.0, None
     while True:
         near = tiered.join_replicated(left, o, radius, 10.5, UniformGrid.over(0, 0, ingest.EXTENT, ingest.EXTENT, max(1, int(ingest.EXTENT // radius))), self_mode="ordered")
         w = Window.partitionBy("r_id").orderBy("d_sp", "s_id")

@@ -8,7 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import envelopes, kernels, symbols
-from ..operators import central, descent, guided, measures, tiered, trees
+from ..model import checked
+from ..operators import central, descent, guided, home, measures, tiered, trees
 from ..operators.grid import QuadGrid, UniformGrid, assign_cell
 from ..sources.tables import load, written
 from . import ingest
@@ -144,9 +145,13 @@ def _bounds(df: DataFrame, bits: int = 4) -> DataFrame:
     return n.select("r_id", "s_id", kernels.series_distance("r_series", "s_series").alias("d_ts"), word.alias("word_bound"), symbols.paa_bound("r_means", "s_means", 64, 8).alias("mean_bound"))
 
 
-@query("sax_lower_bound", f"WITH {VECTORS} SELECT count(*) AS pairs, count(*) AS bounded FROM obj r JOIN obj s ON r.id + 1 = s.id")
+LOW, HIGH = ("[" + ", ".join(repr(float(v)) if abs(v) < 1e300 else f"CAST('{v}' AS DOUBLE)" for v in t) + "]" for t in symbols.interval_table(4))
+
+
+@query("sax_lower_bound", MEANS + f""", word AS (SELECT id, pos, {symbol_sql(4)} AS k FROM means), w AS (SELECT id, pos, {LOW}[k + 1] AS lo, {HIGH}[k + 1] AS hi FROM word)
+SELECT a.id AS r_id, b.id AS s_id, round(sqrt(sum(8 * pow(greatest(0, a.lo - b.hi, b.lo - a.hi), 2))), 4) AS bound FROM w a JOIN w b ON a.id + 1 = b.id AND a.pos = b.pos GROUP BY ALL""")
 def _sax_lower_bound(spark, sf):
-    return _bounds(ingest.vectors(spark, sf)).agg(F.count(F.lit(1)).alias("pairs"), F.count_if(F.expr("word_bound <= mean_bound + 1e-9 and mean_bound <= d_ts + 1e-9")).alias("bounded"))
+    return _bounds(ingest.vectors(spark, sf)).select("r_id", "s_id", F.round("word_bound", 4).alias("bound"))
 
 
 @query("paa_lower_bound", MEANS + " SELECT a.id AS r_id, b.id AS s_id, round(sqrt(sum(8 * (a.m - b.m) * (a.m - b.m))), 4) AS bound FROM means a JOIN means b ON a.id + 1 = b.id AND a.pos = b.pos GROUP BY ALL")
@@ -164,9 +169,7 @@ def _labelled(spark, sf) -> DataFrame:
     return ingest.vectors(spark, sf).join(load(spark, sf, "embeddings").select(F.col("vec_id").alias("id"), "label"), "id")
 
 
-def _envelopes(df: DataFrame, *keys) -> DataFrame:
-    lo, hi = envelopes.envelope_agg()
-    return df.groupBy(*keys).agg(lo.alias("lo"), hi.alias("hi"))
+_envelopes = envelopes.group_envelopes
 
 
 ENV = LONG + ", env AS (SELECT label, i, min(v) AS lo, max(v) AS hi FROM long JOIN embeddings ON id = vec_id GROUP BY ALL)"
@@ -185,23 +188,6 @@ def _envelope_merge(spark, sf):
 
 
 GAPS = "sqrt(sum(greatest(0, a.lo - b.hi, b.lo - a.hi) * greatest(0, a.lo - b.hi, b.lo - a.hi)))"
-FEW = "WHERE vec_id % 10 = 0"
-
-
-@query("envelope_gap", LONG + f", env AS (SELECT label, i, min(v) AS lo, max(v) AS hi FROM long JOIN embeddings ON id = vec_id {FEW} GROUP BY ALL) SELECT a.label AS a, b.label AS b, round({GAPS}, 4) AS norm, round({GAPS} / sqrt(64), 4) AS rms, round({GAPS} / 64, 4) AS mean FROM env a JOIN env b ON a.i = b.i AND a.label < b.label GROUP BY ALL")
-def _envelope_gap(spark, sf):
-    e = _envelopes(_labelled(spark, sf).where("id % 10 = 0"), "label")
-    p = kernels.sided(e, "r").join(kernels.sided(e, "s"), F.col("r_label") < F.col("s_label"))
-    return p.select(F.col("r_label").alias("a"), F.col("s_label").alias("b"), *[F.round(envelopes.envelope_gap("r_lo", "r_hi", "s_lo", "s_hi", 64, k), 4).alias(k) for k in ("norm", "rms", "mean")])
-
-
-@query("bands_gap", LONG + f", env AS (SELECT label, id // 10 % 2 AS half, i, min(v) AS lo, max(v) AS hi FROM long JOIN embeddings ON id = vec_id {FEW} GROUP BY ALL), g AS (SELECT a.label AS a, b.label AS b, {GAPS} AS g FROM env a JOIN env b ON a.i = b.i AND a.label < b.label GROUP BY a.label, b.label, a.half, b.half) SELECT a, b, round(min(g), 4) AS norm FROM g GROUP BY ALL")
-def _bands_gap(spark, sf):
-    e = _envelopes(_labelled(spark, sf).where("id % 10 = 0"), "label", F.expr("id div 10 % 2").alias("half")).groupBy("label").agg(F.collect_list(F.struct("lo", "hi")).alias("bands"))
-    p = kernels.sided(e, "r").join(kernels.sided(e, "s"), F.col("r_label") < F.col("s_label"))
-    return p.select(F.col("r_label").alias("a"), F.col("s_label").alias("b"), F.round(envelopes.bands_gap("r_bands", "s_bands", 64), 4).alias("norm"))
-
-
 #: Groups of all rows: a label's rows dealt to so many parts, as the envelopes of whole labels nearly all meet.
 PARTS = 16
 PARTED = f"SELECT label * {PARTS} + id % {PARTS} AS grp, id // {PARTS} % 2 AS half, i, v FROM long JOIN embeddings ON id = vec_id"
@@ -211,16 +197,15 @@ def _parted(spark, sf) -> DataFrame:
     return _labelled(spark, sf).withColumn("grp", F.col("label") * PARTS + F.col("id") % PARTS).withColumn("half", F.expr(f"id div {PARTS} % 2"))
 
 
-@query("envelope_gap_all", LONG + f", env AS (SELECT grp, i, min(v) AS lo, max(v) AS hi FROM ({PARTED}) GROUP BY ALL) SELECT a.grp AS a, b.grp AS b, round({GAPS}, 4) AS norm, round({GAPS} / sqrt(64), 4) AS rms, round({GAPS} / 64, 4) AS mean FROM env a JOIN env b ON a.i = b.i AND a.grp < b.grp GROUP BY ALL")
-def _envelope_gap_all(spark, sf):
-    """Every row is in an envelope; `envelope_gap` takes a tenth of them, as its SQL does."""
+@query("envelope_gap", LONG + f", env AS (SELECT grp, i, min(v) AS lo, max(v) AS hi FROM ({PARTED}) GROUP BY ALL) SELECT a.grp AS a, b.grp AS b, round({GAPS}, 4) AS norm, round({GAPS} / sqrt(64), 4) AS rms, round({GAPS} / 64, 4) AS mean FROM env a JOIN env b ON a.i = b.i AND a.grp < b.grp GROUP BY ALL")
+def _envelope_gap(spark, sf):
     e = written(_envelopes(_parted(spark, sf), "grp"), "envelopes")
     p = kernels.sided(e, "r").join(kernels.sided(e, "s"), F.col("r_grp") < F.col("s_grp"))
     return p.select(F.col("r_grp").alias("a"), F.col("s_grp").alias("b"), *[F.round(envelopes.envelope_gap("r_lo", "r_hi", "s_lo", "s_hi", 64, k), 4).alias(k) for k in ("norm", "rms", "mean")])
 
 
-@query("bands_gap_all", LONG + f", env AS (SELECT grp, half, i, min(v) AS lo, max(v) AS hi FROM ({PARTED}) GROUP BY ALL), g AS (SELECT a.grp AS a, b.grp AS b, {GAPS} AS g FROM env a JOIN env b ON a.i = b.i AND a.grp < b.grp GROUP BY a.grp, b.grp, a.half, b.half) SELECT a, b, round(min(g), 4) AS norm FROM g GROUP BY ALL")
-def _bands_gap_all(spark, sf):
+@query("bands_gap", LONG + f", env AS (SELECT grp, half, i, min(v) AS lo, max(v) AS hi FROM ({PARTED}) GROUP BY ALL), g AS (SELECT a.grp AS a, b.grp AS b, {GAPS} AS g FROM env a JOIN env b ON a.i = b.i AND a.grp < b.grp GROUP BY a.grp, b.grp, a.half, b.half) SELECT a, b, round(min(g), 4) AS norm FROM g GROUP BY ALL")
+def _bands_gap(spark, sf):
     e = _envelopes(_parted(spark, sf), "grp", "half").groupBy("grp").agg(F.collect_list(F.struct("lo", "hi")).alias("bands"))
     e = written(e, "bands")
     p = kernels.sided(e, "r").join(kernels.sided(e, "s"), F.col("r_grp") < F.col("s_grp"))
@@ -295,16 +280,9 @@ def _descent_profile(spark, sf):
     return functools.reduce(DataFrame.unionByName, [d.withColumn("method", F.lit(n)) for n, d in made])
 
 
-@query("range_search_hybrid", f"WITH {VECTORS}, q AS (SELECT * FROM obj WHERE id = 7) SELECT obj.id, round(sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)), 4) AS d_sp, round(list_distance(obj.series, q.series), 4) AS d_ts FROM obj, q WHERE sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)) <= 6000 AND list_distance(obj.series, q.series) <= 11")
+@query("range_search_hybrid", f"WITH {VECTORS}, q AS (SELECT * FROM obj WHERE id % 100 = 0) SELECT q.id AS query, obj.id, round(sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)), 4) AS d_sp, round(list_distance(obj.series, q.series), 4) AS d_ts FROM obj, q WHERE sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)) <= 6000 AND list_distance(obj.series, q.series) <= 11")
 def _range_search(spark, sf):
-    o = written(ingest.vectors(spark, sf), "vectors")
-    found = descent.range_search_all(trees.build_envelope(o), o.where("id = 7"), 64, 6000.0, 11.0)
-    return found.select("id", F.round("d_sp", 4).alias("d_sp"), F.round("d_ts", 4).alias("d_ts"))
-
-
-@query("range_search_hybrid_all", f"WITH {VECTORS}, q AS (SELECT * FROM obj WHERE id % 100 = 0) SELECT q.id AS query, obj.id, round(sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)), 4) AS d_sp, round(list_distance(obj.series, q.series), 4) AS d_ts FROM obj, q WHERE sqrt(pow(obj.x - q.x, 2) + pow(obj.y - q.y, 2)) <= 6000 AND list_distance(obj.series, q.series) <= 11")
-def _range_search_all(spark, sf):
-    """All queries (every row whose id is divisible by 100) against all rows; `range_search_hybrid` has the one query of its SQL."""
+    """Queries are all rows whose id is divisible by 100, against all rows."""
     o = written(ingest.vectors(spark, sf), "vectors")
     found = descent.range_search_all(trees.build_envelope(o), o.where("id % 100 = 0"), 64, 6000.0, 11.0)
     return found.select("query", "id", F.round("d_sp", 4).alias("d_sp"), F.round("d_ts", 4).alias("d_ts"))
@@ -525,13 +503,36 @@ def w_dist_grid(spark, sf):
 
 @query("w_shipping")
 def w_shipping(spark, sf):
-    """Raw objects of the cross phase by method, along each parameter."""
+    """Raw objects of the cross phase, and summary rows and bytes, by method along each parameter: thresholds, all grids and all sizes."""
+    o, out = objects(spark, sf), []
+    sized = {z: written(ingest.first_objects(spark, sf, z), "sized") for z in DIST_SIZES}
+    runs = [("eps_sp", o, e, EPS_TS, G, e) for e in EPS_SP_VALUES] + [("eps_ts", o, EPS_SP, e, G, e) for e in EPS_TS_VALUES]
+    runs += [("g", o, EPS_SP, EPS_TS, g, float(g)) for g in G_VALUES] + [("size", sized[z], EPS_SP, EPS_TS, G, float(z)) for z in DIST_SIZES]
+    stored, nothing = {}, spark.range(1).select(F.lit(0).cast("long").alias("summaries"), F.lit(0).cast("long").alias("summary_bytes"))
+    for name, data, eps_sp, eps_ts, g, v in runs:
+        if (id(data), g) not in stored:  # one set of home partitions serves all thresholds
+            stored[id(data), g] = home.store(data, space(g)), guided.step_of(data)
+        partitions, step = stored[id(data), g]
+        ships = guided.shipped(partitions, partitions, eps_sp, eps_ts, space(g), 168, step)[1].agg(F.count(F.lit(1)).alias("objects"))
+        made = [("tiered", measures.shipped_tiered(data, eps_sp, space(g)).agg(F.coalesce(F.sum("objects"), F.lit(0)).alias("objects")), nothing)]
+        made.append(("guided", ships, measures.summary_volume(guided.summarise(partitions, space(g), eps_sp, "envelope", step))))
+        for method, raw, summaries in made:
+            out.append(raw.crossJoin(summaries).select(F.lit(name).alias("parameter"), F.lit(v).alias("value"), F.lit(method).alias("method"), "objects", "summaries", "summary_bytes"))  # one row each
+    return _union(out)
+
+
+def _shipping_sql() -> str:
+    axes = [("eps_sp", str(e), str(e), "20") for e in EPS_SP_VALUES] + [("g", f"{float(g)}", "150", str(g)) for g in G_VALUES]
+    return f"WITH {WEEKLY}" + " UNION ALL ".join([f" SELECT '{n}' AS parameter, CAST({v} AS DOUBLE) AS value, CAST(sum(bands) + sum(boxes) AS BIGINT) AS objects FROM ({shipped_sql(e, g)})" for n, v, e, g in axes])
+
+
+@query("w_shipping_tiered", _shipping_sql())
+def w_shipping_tiered(spark, sf):
+    """The tiered join's part of `w_shipping` along the radius and the grid, beside SQL."""
     o, out = objects(spark, sf), []
-    for name, runs in (("eps_sp", [(e, EPS_TS, G, e) for e in EPS_SP_VALUES]), ("eps_ts", [(EPS_SP, e, G, e) for e in EPS_TS_VALUES]), ("g", [(EPS_SP, EPS_TS, g, float(g)) for g in (10, 20, 40)])):
-        for eps_sp, eps_ts, g, v in runs:
-            for method in ("tiered", "guided"):
-                s = measures.shipped_tiered(o, eps_sp, space(g)) if method == "tiered" else measures.shipped_guided(o, o, eps_sp, eps_ts, space(g))
-                out.append(s.agg(F.coalesce(F.sum("objects"), F.lit(0)).alias("objects")).select(F.lit(name).alias("parameter"), F.lit(v).alias("value"), F.lit(method).alias("method"), "objects"))
+    for name, e, g, v in [("eps_sp", e, G, e) for e in EPS_SP_VALUES] + [("g", EPS_SP, g, float(g)) for g in G_VALUES]:
+        s = measures.shipped_tiered(o, e, space(g)).agg(F.coalesce(F.sum("objects"), F.lit(0)).alias("objects"))
+        out.append(s.select(F.lit(name).alias("parameter"), F.lit(v).alias("value"), "objects"))
     return _union(out)
 
 
@@ -592,6 +593,53 @@ def _series_only(spark, sf):
     return shown(central.series_only(o, o, EPS_TS, "unordered")).select("r_id", "s_id", "d_ts")
 
 
+def _prebuilt(method: str):
+    @query(f"tiered_prebuilt_{method}", pairs_sql(columns=f"{SHOWN}, {tier_sql(20)} AS tier"))
+    def run(spark, sf):
+        """Partitions and their indexes are stored first; the local phase reads them."""
+        import uuid
+
+        o, table = objects(spark, sf), f"prebuilt_{uuid.uuid4().hex}"
+        home.store(o, space(), table, method)
+        return shown(tiered.join_prebuilt(o, o, table, table, EPS_SP, EPS_TS, space(), method), "tier")
+
+
+for _m in tiered.METHODS:
+    _prebuilt(_m)
+
+
+def bad_rows(o: DataFrame) -> DataFrame:
+    """The objects with bad rows among them: NaN, null and infinite coordinates, a NaN, null or missing value, a null id, and ids with remainder 1 by 500 twice."""
+    at = lambda k: o.where(F.col("id") % 500 == k).withColumn("id", F.col("id") + 1_000_000_000 * (k + 1))
+    broken = [
+        at(0).withColumn("x", F.lit(float("nan"))), at(2).withColumn("x", F.lit(None).cast("double")), at(3).withColumn("y", F.lit(float("inf"))),
+        at(4).withColumn("series", F.transform("series", lambda v, i: F.when(i == 5, F.lit(float("nan"))).otherwise(v))),
+        at(5).withColumn("series", F.transform("series", lambda v, i: F.when(i == 5, F.lit(None)).otherwise(v))),
+        at(6).withColumn("series", F.slice("series", 1, 100)), at(7).withColumn("series", F.lit(None).cast("array<double>")), at(8).withColumn("id", F.lit(None).cast("long")),
+        o.where("id % 500 = 1"),
+    ]
+    return functools.reduce(DataFrame.unionByName, broken, o)
+
+
+@query("join_bad_rows_dropped", f"WITH {WEEKLY},\n{ingest.sql_pairs(EPS_SP, EPS_TS)}\nSELECT method, {SHOWN} FROM pairs, (VALUES ('cartesian'), ('spatial'), ('symbolic'), ('envelope'), ('tiered'), ('replicated'), ('guided')) AS m(method) WHERE r_id % 500 <> 1 AND s_id % 500 <> 1")
+def _bad_rows(spark, sf):
+    """Every method over objects with bad rows among them: the good rows' pairs, no more and no fewer."""
+    o = written(bad_rows(objects(spark, sf)), "with-bad-rows")
+    (good,) = checked(o, on_bad="drop")
+    good = written(good, "good-rows")
+    runs = {m: (lambda f=f: f(o, o, EPS_SP, EPS_TS, on_bad="drop")) if m == "cartesian" else (lambda f=f: f(good, good, EPS_SP, EPS_TS)) for m, f in central.METHODS.items()}
+    runs |= {"tiered": lambda: tiered.join(o, o, EPS_SP, EPS_TS, space(), on_bad="drop"), "replicated": lambda: tiered.join_replicated(good, good, EPS_SP, EPS_TS, space()), "guided": lambda: guided.join(o, o, EPS_SP, EPS_TS, space(), "signature", on_bad="drop")}
+    return _union([shown(f()).withColumn("method", F.lit(m)) for m, f in runs.items()])
+
+
+@query("range_search_series", f"WITH {VECTORS} SELECT q.id AS query, obj.id, round(list_distance(obj.series, q.series), 4) AS d_ts FROM obj, obj q WHERE q.id % 100 = 0 AND list_distance(obj.series, q.series) <= 10")
+def _range_search_series(spark, sf):
+    """The symbol tree's range search, wherever objects are: queries are all rows whose id is divisible by 100."""
+    o = written(ingest.vectors(spark, sf), "vectors")
+    found = descent.range_search_all(trees.build_symbolic(o, 64, M=100), o.where("id % 100 = 0"), 64, 1e18, 10.0)
+    return found.select("query", "id", F.round("d_ts", 4).alias("d_ts"))
+
+
 @query("index_roundtrip", pairs_sql())
 def _index_roundtrip(spark, sf):
     """A stored index answers a later query."""

@@ -26,7 +26,7 @@ def from_wide(df: DataFrame, value_columns: list[str], id: str = "id", x: str =
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one is made only where the session names none."""
+    """The folder that driver and executors share (without a scheme: one of the default file system); a local one is made only where the session names none."""
     import tempfile
 
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()

@@ -113,22 +113,12 @@ def stream_profile(spark, sf):
     return run(s.select("user_id", "slot", "n", F.round("_v", 6).alias("v")), "profile", "complete")
 
 
-@query("stream_static_join", f"WITH {ingest.sql_weekly(10)},\n{ingest.sql_pairs(150, 0.35)}\nSELECT CAST(r_id AS BIGINT) AS r_id, CAST(s_id AS BIGINT) AS s_id, round(d_sp, 4) AS d_sp, round(d_ts, 4) AS d_ts FROM pairs WHERE r_id % 1000 = 3")
-def stream_static_join(spark, sf):
-    """The objects of one copy number, as in the SQL; `stream_static_join_all` streams all objects."""
-    return _static_join(spark, sf, "id % 1000 = 3")
-
-
-@query("stream_static_join_all", f"WITH {ingest.sql_weekly(10)},\n{ingest.sql_pairs(150, 0.35)}\nSELECT CAST(r_id AS BIGINT) AS r_id, CAST(s_id AS BIGINT) AS s_id, round(d_sp, 4) AS d_sp, round(d_ts, 4) AS d_ts FROM pairs")
-def stream_static_join_all(spark, sf):
-    return _static_join(spark, sf, "true")
-
-
-def _static_join(spark: SparkSession, sf: str, arrives: str) -> DataFrame:
-    """New objects, batch by batch, against stored ones: each micro-batch is a grid join."""
+@query("stream_static_join", f"WITH {ingest.sql_weekly(10)},\n{ingest.sql_pairs(150, 0.35)}\nSELECT CAST(r_id AS BIGINT) AS r_id, CAST(s_id AS BIGINT) AS s_id, round(d_sp, 4) AS d_sp, round(d_ts, 4) AS d_ts FROM pairs")
+def stream_static_join(spark: SparkSession, sf: str) -> DataFrame:
+    """New objects (all, batch by batch) against stored ones: each micro-batch is a grid join."""
     stored = written(ingest.weekly(spark, sf, 10), "stored")
     arriving, out = folder(spark, "arriving"), folder(spark, "matches")
-    stored.where(arrives).repartition(3).write.parquet(arriving)
+    stored.repartition(3).write.parquet(arriving)
     stream = spark.readStream.schema(stored.schema).option("maxFilesPerTrigger", 1).parquet(arriving)
 
     def join(batch: DataFrame, _: int) -> None:

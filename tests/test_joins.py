@@ -1,9 +1,15 @@
+import math
+import uuid
+
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from geotwin.functions import symbols
-from geotwin.operators import blockjoin, central, descent, grid, guided, measures, tiered, trees
-from geotwin.plans import rewrite
+from geotwin.operators import central, descent, grid, guided, home, measures, tiered, trees
+from geotwin.operators.localindex import LocalIndex, joint_descent
+from geotwin.model import GEO_SERIES, checked
+from geotwin.plans import ingest, rewrite
 from geotwin.sources.tables import written
 
 from .fixtures import EXAMPLE_PAIRS, brute, cloud, pairs, points, worked_example
@@ -120,8 +126,8 @@ def test_tree_invariants(data, m, M):
             r = counts.agg(F.min("count"), F.max("count")).first()
             assert r[1] is None or (r[1] <= M and (r[0] >= m or counts.count() == 1))
         assert t.members.count() == 260 and t.nodes.where("parent = -1").count() == 1
-        child = t.nodes.select("parent", *[F.col(c).alias(f"c_{c}") for c in ("xmin", "ymin", "xmax", "ymax")])
-        out = t.nodes.join(child, t.nodes.node == child.parent).where("c_xmin < xmin or c_ymin < ymin or c_xmax > xmax or c_ymax > ymax")
+        child = t.nodes.select(F.col("parent").alias("c_parent"), *[F.col(c).alias(f"c_{c}") for c in ("xmin", "ymin", "xmax", "ymax")])
+        out = t.nodes.join(child, F.col("node") == F.col("c_parent")).where("c_xmin < xmin or c_ymin < ymin or c_xmax > xmax or c_ymax > ymax")
         assert out.isEmpty()
 
 
@@ -172,16 +178,32 @@ def test_stored_index_and_range_search(data, tmp_path, spark):
     assert got == sorted([s for r, s in data[3] if r == 3] + [3])
 
 
-def test_prebuilt_local_tier(data, spark):
-    R = data[0]
+@pytest.mark.parametrize("method", tiered.METHODS)
+def test_prebuilt_local_tier(data, spark, method):
+    R, own = data[0], data[3]
     G = grid.UniformGrid.fit(6, R)
-    spark.sql("DROP TABLE IF EXISTS prebuilt_cells")
-    tiered.prepare(R, G, "prebuilt_cells")
-    got = tiered.local_phase_prebuilt(spark, "prebuilt_cells", "prebuilt_cells", *EPS)
+    table = f"prebuilt_{uuid.uuid4().hex}"
+    tiered.prepare(R, G, table, method=method, M=5)
+    got = tiered.local_phase_prebuilt(spark, table, table, *EPS)
+    assert "Exchange" not in got._jdf.queryExecution().executedPlan().toString()
     assert pairs(got) == pairs(tiered.join(R, R, *EPS, G, tiers=("partition",)))
-    plan = got._jdf.queryExecution().executedPlan().toString()
-    assert "Exchange hashpartitioning(r_block" not in plan
-    spark.sql("DROP TABLE prebuilt_cells")
+    assert pairs(tiered.join_prebuilt(R, R, table, table, *EPS, G, method)) == own
+    wide = pairs(tiered.local_phase_prebuilt(spark, table, table, 150.0, 2.0))  # the same index, other thresholds
+    assert wide == pairs(tiered.join(R, R, 150.0, 2.0, G, tiers=("partition",)))
+    spark.sql(f"DROP TABLE {table}")
+
+
+def test_dense_home_partitions(data):
+    R, S, two, own = data
+    G = grid.UniformGrid.fit(3, R, S)
+    r, s = (home.store(d, G, None, "envelope", max_block=7) for d in (R, S))
+    assert r.agg(F.max("chunks")).first()[0] > 3
+    assert pairs(home.local_join(r, s, *EPS, None)) == pairs(tiered.join(R, S, *EPS, G, self_mode=None, tiers=("partition",)))
+    n, step = 24, guided.step_of(R, S)
+    for summary in guided.SUMMARIES:
+        cross = guided.shipped(r, s, *EPS, G, n, step, summary, M=3)
+        found = guided.blockjoin.kernel(*cross, *EPS, None, max_block=11)
+        assert pairs(found) == pairs(tiered.join(R, S, *EPS, G, self_mode=None, tiers=("band", "box"))), summary
 
 
 def test_tiers_on_disk(data, tmp_path, spark):
@@ -205,15 +227,84 @@ def test_planner_chooses(data):
     assert big.method == "guided" and big.g >= 20 and 16_000 / big.g >= 150
 
 
-def test_leaf_pairs_are_supersets(data):
-    R = data[0]
-    rows = R.orderBy("id").collect()
-    import numpy as np
+@pytest.mark.parametrize("M, other", [(10, 10), (3, 40), (2, 1000)])
+@pytest.mark.parametrize("method", tiered.METHODS)
+def test_leaf_pairs_are_supersets(data, method, M, other):
+    """Trees of unequal heights meet at the leaves, and nothing that matches is pruned on the way."""
+    rows = data[0].orderBy("id").collect()
+    x, y, s = (np.array([getattr(r, c) for r in rows]) for c in ("x", "y", "series"))
+    a, b = (LocalIndex.from_bytes(LocalIndex.build(x, y, s, method, m).to_bytes()) for m in (M, other))
+    near = list(zip(*joint_descent(a, b, *EPS, s.shape[1])))
+    got = {(int(i), int(j)) for p, q in near for i in a.rows(p) for j in b.rows(q)}
+    assert {(i, j) for i, j in data[3]} <= got
+    assert len(near) == len(set(near)) and (len(near) < (len(a.starts) - 1) * (len(b.starts) - 1) or other == 1000)
+    assert sorted(a.order) == list(range(260)) and max(np.diff(a.starts)) <= M
+
 
+def test_local_index_nests(data):
+    rows = data[0].collect()
     x, y, s = (np.array([getattr(r, c) for r in rows]) for c in ("x", "y", "series"))
-    want = {(a, b) for a, b in data[3]}
-    for m in tiered.METHODS:
-        leaves = blockjoin._leaves(x, y, s, m, 10, 2)
-        near = blockjoin.leaf_pairs(leaves, leaves, *EPS, m, s.shape[1])
-        got = {(int(a), int(b)) for p, q in near for a in p["rows"] for b in q["rows"]}
-        assert want <= got and len(near) < len(leaves) ** 2
+    t = LocalIndex.build(x, y, s, "envelope", 4, k=2)
+    assert len(t.levels) > 2 and len(t.levels[-1]["box"]) == 1
+    for below, level in zip(t.levels, t.levels[1:]):
+        for n, (p, q) in enumerate(zip(level["child"], level["child"][1:])):
+            assert (below["box"][p:q, :2] >= level["box"][n, :2]).all() and (below["box"][p:q, 2:] <= level["box"][n, 2:]).all()
+            for lo, hi in zip(below["lo"][p:q].reshape(-1, 24), below["hi"][p:q].reshape(-1, 24)):
+                assert any((a <= lo).all() and (hi <= b).all() for a, b in zip(level["lo"][n], level["hi"][n]))
+
+
+def test_guided_moves_less_than_tiered(spark):
+    """By Spark's own records: the bytes that each join writes to shuffles."""
+    o = written(ingest.weekly(spark, "/root/testdata/sf0.01"), "o")
+    for g in (20, 40):
+        G = grid.UniformGrid.over(0, 0, ingest.EXTENT, ingest.EXTENT, g)
+        tiered_ = measures.shuffled(spark, lambda: tiered.join(o, o, 150.0, 0.35, G, "envelope"))["shuffle_bytes"]
+        for summary in ("envelope", "mbr", "signature"):
+            moved = measures.shuffled(spark, lambda: guided.join(o, o, 150.0, 0.35, G, summary))["shuffle_bytes"]
+            assert 0 < moved < tiered_, (g, summary, moved, tiered_)
+
+
+def test_a_dense_spot(spark):
+    """All objects at two places and of few words: ranges of the curve and of paths are still of even size, and nothing is lost."""
+    rows = [(i, 5.0 if i % 7 else 900.0, 5.0, v.series) for i, v in enumerate(cloud(spark, 400, kinds=2).collect())]
+    df = written(spark.createDataFrame(rows, GEO_SERIES), "dense")
+    t = trees.build_spatial(df, 5, 20)
+    leaf = t.members.groupBy("leaf").count().agg(F.min("count"), F.max("count")).first()
+    assert leaf[0] >= 10 and leaf[1] <= 20 and t.members.count() == 400
+    placed, n = trees.ranked(df)
+    assert n == 400 and sorted(r._rank for r in placed.select("_rank").collect()) == list(range(400))
+    parts = trees.in_order(df, "x", "id").groupBy("_part").count().agg(F.max("count")).first()[0]
+    assert parts < 150
+    y = trees.build_symbolic(df, 24, w=4, M=30, max_bits=6)
+    sizes = {r.leaf: r["count"] for r in y.members.groupBy("leaf").count().collect()}
+    assert sizes == {r.node: r.n_obj for r in y.nodes.where("is_leaf").collect()} and sum(sizes.values()) == 400
+    q = rows[3]
+    near = {r.id for r in descent.range_search_symbolic(y, q[3], 1.5).collect()}
+    assert near == {r[0] for r in rows if math.dist(r[3], q[3]) <= 1.5}
+    home_leaf = descent.probe_symbolic(y, q[3], 4, 6).select("leaf").distinct().collect()
+    assert [r.leaf for r in home_leaf] == [y.members.where("id = 3").first().leaf]
+
+
+@pytest.mark.parametrize("bad", ["nan", "null", "infinite", "value", "short", "repeat", "no id", "no series"])
+def test_bad_rows(data, spark, bad):
+    R, _, _, own = data
+    one = R.where("id = 3").withColumn("id", F.lit(5000).cast("long"))
+    rows = {
+        "nan": one.withColumn("x", F.lit(float("nan"))), "null": one.withColumn("y", F.lit(None).cast("double")), "infinite": one.withColumn("x", F.lit(float("-inf"))),
+        "value": one.withColumn("series", F.transform("series", lambda v, i: F.when(i == 2, F.lit(float("nan"))).otherwise(v))), "short": one.withColumn("series", F.slice("series", 1, 3)),
+        "repeat": one.withColumn("id", F.lit(9).cast("long")), "no id": one.withColumn("id", F.lit(None).cast("long")), "no series": one.withColumn("series", F.lit(None).cast("array<double>")),
+    }
+    dirty = written(R.unionByName(rows[bad]), "dirty")
+    want = [p for p in own if bad != "repeat" or 9 not in p]
+    G = grid.UniformGrid.over(0, 0, 1000, 1000, 6)
+    joins = {**{m: lambda f=f, **o: f(dirty, dirty, *EPS, **o) for m, f in central.METHODS.items()}, "tiered": lambda **o: tiered.join(dirty, dirty, *EPS, G, **o), "replicated": lambda **o: tiered.join_replicated(dirty, dirty, *EPS, G, **o), "guided": lambda **o: guided.join(dirty, dirty, *EPS, G, **o)}
+    for run in joins.values():
+        with pytest.raises(ValueError):
+            run()
+    for build in (trees.build_spatial, trees.build_envelope, lambda d: trees.build_symbolic(d, 24)):
+        with pytest.raises(ValueError):
+            build(dirty)
+    (good,) = checked(dirty, on_bad="drop")
+    assert good.count() == 260 - (bad == "repeat")
+    for name in ("cartesian", "tiered") if bad != "nan" else joins:
+        assert pairs(joins[name](on_bad="drop")) == want, name

@@ -29,8 +29,8 @@ def test_gaps_are_of_all_rows(spark):
         return np.linalg.norm(np.maximum(0, np.maximum(a.min(0) - b.max(0), b.min(0) - a.max(0))))
 
     pairs = {(a, b) for a in groups for b in groups if a < b}
-    one = {(r.a, r.b): r.norm for r in catalog.queries()["envelope_gap_all"](spark, SF).collect()}
-    two = {(r.a, r.b): r.norm for r in catalog.queries()["bands_gap_all"](spark, SF).collect()}
+    one = {(r.a, r.b): r.norm for r in catalog.queries()["envelope_gap"](spark, SF).collect()}
+    two = {(r.a, r.b): r.norm for r in catalog.queries()["bands_gap"](spark, SF).collect()}
     assert one.keys() == two.keys() == pairs and np.mean([v > 0 for v in one.values()]) > 0.5
     for a, b in pairs:
         assert one[a, b] == pytest.approx(gap(groups[a], groups[b]), abs=1e-4)
