@@ -5,7 +5,7 @@ import re
 import tempfile
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text that one slice of an Arrow batch holds at most (a single longer text makes a slice of its own).
@@ -54,21 +54,36 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+#: Where this process has written intermediate tables.
+_MADE: list[str] = []
+
+
 def written(df: DataFrame, name: str, partition_by: list[str] | None = None) -> DataFrame:
     """Write `df` to a table in the shared folder and read it back: lineage is cut, and any executor can be lost."""
     spark = df.sparkSession
     small_batches(spark)
     path = new_path(spark, name)
+    _MADE.append(path)
     writer = df.write.mode("overwrite")
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
     return spark.read.schema(df.schema).parquet(path) if not partition_by else spark.read.parquet(path)
 
 
-def dropped(spark: SparkSession, df: DataFrame) -> None:
-    """Delete the files of a table made by `written`, when nothing reads it any more."""
-    for f in df.inputFiles()[:1]:
-        path = spark._jvm.org.apache.hadoop.fs.Path(f).getParent()
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+def written_with(df: DataFrame, name: str, *measures: Column) -> tuple[DataFrame, dict]:
+    """`written`, and aggregates of the rows, observed while they are written: no job of their own."""
+    seen = Observation()
+    table = written(df.observe(seen, *measures), name)
+    return table, seen.get
+
+
+def clear(spark: SparkSession) -> int:
+    """Delete the tables that `written` has made in this process, when no result built on them is wanted any more; how many."""
+    paths, n = list(_MADE), 0
+    for uri in paths:
+        path = spark._jvm.org.apache.hadoop.fs.Path(uri)
+        n += path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        _MADE.remove(uri)
+    return n
 
 
 def text_or_empty(text: str = "text") -> Column:
@@ -94,16 +109,21 @@ SMALL_ROWS, SMALL_BYTES = 20_000, 4 << 20
 HOT_SHARE = 1 / 256
 
 
-def join_stats(df: DataFrame, stats: DataFrame, key: str, count: str, how: str = "left") -> DataFrame:
+def stats_size(key: str, count: str) -> tuple[Column, ...]:
+    """What `join_stats` asks of a statistics table: rows, bytes of keys, rows counted."""
+    return F.count(F.lit(1)).alias("n"), F.sum(F.octet_length(F.col(key).cast("string"))).alias("b"), F.sum(count).alias("rows")
+
+
+def join_stats(df: DataFrame, stats: DataFrame, key: str, count: str, how: str = "left", size: dict | None = None) -> DataFrame:
     """Left or inner join of `df` with one row a key, `stats` (a written table): broadcast behind a check of its size, else split.
 
     Beyond the check, rows of hot keys meet the few rows of hot keys by broadcast, and only the others are shuffled, so
-    no key brings more than HOT_SHARE of all rows to a task. A null key matches nothing.
+    no key brings more than HOT_SHARE of all rows to a task. A null key matches nothing. `size`: `stats_size`, if known.
     """
-    size = stats.agg(F.count(F.lit(1)).alias("n"), F.sum(F.octet_length(F.col(key).cast("binary" if dict(stats.dtypes)[key] == "binary" else "string"))).alias("b"), F.sum(count).alias("rows")).first()
-    if size.n <= SMALL_ROWS and (size.b or 0) <= SMALL_BYTES:
+    size = size or stats.agg(*stats_size(key, count)).first().asDict()
+    if size["n"] <= SMALL_ROWS and (size["b"] or 0) <= SMALL_BYTES:
         return df.join(F.broadcast(stats), key, how)
-    hot = stats.where(F.col(count) > size.rows * HOT_SHARE)
+    hot = stats.where(F.col(count) > size["rows"] * HOT_SHARE)
     keys = [r[0] for r in hot.select(key).collect()]  # fewer than 1 / HOT_SHARE
     if not keys:
         return df.join(stats, key, how)

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SMALL_ROWS, join_stats, text_or_empty, written
+from .common import SMALL_ROWS, join_stats, stats_size, text_or_empty, written, written_with
 
 SHINGLE_WORDS = 5
 THRESHOLD = 0.8
@@ -137,7 +137,8 @@ def components(edges: DataFrame, name: str = "components") -> DataFrame:
 
     def with_least(rows: DataFrame) -> DataFrame:
         least = rows.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("degree"))
-        return join_stats(rows, written(least, f"{name}-least"), "u", "degree")
+        least, size = written_with(least, f"{name}-least", *stats_size("u", "degree"))
+        return join_stats(rows, least, "u", "degree", "left", size)
 
     while True:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -145,8 +146,7 @@ def components(edges: DataFrame, name: str = "components") -> DataFrame:
         large = written(large.where(F.col("u") != F.col("v")).distinct(), f"{name}-large")
         small = with_least(large)
         small = small.where(F.col("v") != F.col("m")).select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(large.groupBy("u").agg(F.min("v").alias("v")))
-        edges = written(small.distinct(), name)
-        state = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(30,0)"))).first())
+        edges, state = written_with(small.distinct(), name, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(30,0)")).alias("hash"))
         if state == before:
             break
         before = state
@@ -160,8 +160,8 @@ def candidate_groups(table: DataFrame) -> DataFrame:
     """
     buckets = table.where(F.col("bands").isNotNull()).select("key", F.explode("bands").alias("bucket"))
     shared = buckets.groupBy("bucket").agg(F.min("key").alias("low"), F.max("key").alias("high"), F.count(F.lit(1)).alias("mates")).where(F.col("low") < F.col("high"))
-    shared = written(shared.drop("high"), "buckets")
-    met = join_stats(buckets, shared, "bucket", "mates", "inner").groupBy("key", "low").agg(F.sum("mates").alias("mates"))
+    shared, size = written_with(shared.drop("high"), "buckets", *stats_size("bucket", "mates"))
+    met = join_stats(buckets, shared, "bucket", "mates", "inner", size).groupBy("key", "low").agg(F.sum("mates").alias("mates"))
     met = written(met, "bands")
     groups = components(met.select(F.col("key").alias("u"), F.col("low").alias("v")), "candidates")
     scores = met.groupBy("key").agg(F.sum("mates").alias("score"))
@@ -288,9 +288,10 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     own = written(own.join(labels, "key", "left").select("key", F.coalesce("label", "key").alias("label"), "low", "rows"), "texts")
     # only classes of two rows or more need their id looked up; a lone row is its own class
     least = own.groupBy("label").agg(F.min("low").alias("class_id"), F.sum("rows").alias("size"), F.count(F.lit(1)).alias("texts")).where("size > 1")
-    looked_up = join_stats(own, written(least.drop("size"), "classes"), "label", "texts", "inner").select("key", "class_id", "rows", F.lit(True).alias("found"))
-    looked_up = written(looked_up, "class-ids")
-    out = join_stats(table.select("d", "key"), looked_up, "key", "rows")
+    least, size = written_with(least.drop("size"), "classes", *stats_size("label", "texts"))
+    looked_up = join_stats(own, least, "label", "texts", "inner", size).select("key", "class_id", "rows", F.lit(True).alias("found"))
+    looked_up, size = written_with(looked_up, "class-ids", *stats_size("key", "rows"))
+    out = join_stats(table.select("d", "key"), looked_up, "key", "rows", "left", size)
     return out.select(F.col("d").alias("doc_id"), F.when(F.col("found"), F.col("class_id")).otherwise(F.col("d")).alias("class_id"))
 
 

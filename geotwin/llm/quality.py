@@ -5,7 +5,8 @@ one class counts once, and n-grams (1 to 4) of "this word is the word before". E
 log-count ratio; a linear model with hinge loss is fitted on the scaled, unit-length rows by dual coordinate descent;
 a logistic curve on the margins of the sample gives a score from 0 to 1.
 
-The fit takes a bounded sample of labelled rows (`FIT_ROWS`, about), whose hashed indicators reach the driver; the
+The fit takes a bounded sample of labelled rows (`FIT_ROWS`, about, and twice that at most, however often ids or labels
+repeat), whose hashed indicators reach the driver; the
 model has `1 << BITS` weights at any corpus size. Scoring is one scan without a shuffle.
 
 Defined results: a null text is scored as an empty one; without labels of both classes the score is the share of
@@ -125,8 +126,8 @@ def score_one(model: dict, text: str | None) -> float:
 
 
 def learn(docs: DataFrame, labels: DataFrame, label: str = "quality", rows: int = FIT_ROWS) -> dict:
-    """Fit on labelled documents whose crc32(doc_id) mod 5 is not 0; `rows` bounds the sample, about."""
-    known = labels.select("doc_id", F.col(label).cast("int").alias("_label")).where(F.col("_label").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(5, 0))
+    """Fit on labelled documents whose crc32(doc_id) mod 5 is not 0; `rows` bounds the sample, about (2 * rows at most)."""
+    known = labels.select("doc_id", F.col(label).cast("int").alias("_label")).where(F.col("_label").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(5, 0)).distinct()
     n = known.count()
     chosen = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < int(min(1.0, rows / max(n, 1)) * (1 << 20)))
     sample = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(chosen), "doc_id").select("doc_id", "_label", "text")  # `rows` rows, about
@@ -136,7 +137,8 @@ def learn(docs: DataFrame, labels: DataFrame, label: str = "quality", rows: int
             doc, label, text = (c.to_pylist() for c in batch.columns)
             yield pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(label, pa.int32()), pa.array([indicators(t).tobytes() for t in text], pa.binary())], ["doc_id", "label", "x"])
 
-    got = sample.mapInArrow(features, "doc_id long, label int, x binary").toArrow().to_pydict()
+    found = sample.mapInArrow(features, "doc_id long, label int, x binary").orderBy(F.xxhash64("doc_id", "x"), "label")
+    got = found.limit(2 * rows).toArrow().to_pydict()
     order = sorted(range(len(got["x"])), key=lambda i: (got["doc_id"][i], got["label"][i], got["x"][i]))
     return fit([(np.frombuffer(got["x"][i], np.int32), got["label"][i]) for i in order])
 
