@@ -7,7 +7,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..model import checked
+from ..functions.kernels import planar_distance, refine, self_mode_filter, sided
+from ..model import checked, slack
+from ..sources.tables import shared_dir
 from . import blockjoin, grid as grids, home
 
 METHODS = ("spatial", "symbolic", "envelope")
@@ -54,6 +56,24 @@ def join_prebuilt(R: DataFrame, S: DataFrame, r_table: str, s_table: str, eps_sp
     return local.unionByName(join(R, S, eps_sp, eps_ts, grid, method, self_mode, tiers=("band", "box"), **options))
 
 
+def store_buffers(df: DataFrame, grid: grids.UniformGrid, eps_sp: float, table: str, buckets: int | None = None, on_bad: str = "raise") -> None:
+    """Store a dataset once for each cell that its eps-buffers meet, bucketed by that cell: the stored side of `probe_buffers`."""
+    (df,) = checked(df, on_bad=on_bad)
+    n = buckets or home.default_buckets(df.sparkSession)
+    rows = grids.replicas(df.select("id", "x", "y", "series"), grid, eps_sp)
+    path = f"{shared_dir(df.sparkSession)}/{table}"
+    rows.repartition(n, "block").write.option("path", path).bucketBy(n, "block").sortBy("block").saveAsTable(table)
+
+
+def probe_buffers(df: DataFrame, table: str, eps_sp: float, eps_ts: float, grid: grids.UniformGrid, self_mode: str | None = None, on_bad: str = "raise") -> DataFrame:
+    """Pairs (r_id, s_id, d_sp, d_ts) of new objects with stored ones; the stored side, made for this grid and radius or a larger one, is read in place."""
+    (df,) = checked(df, on_bad=on_bad)
+    left = sided(grids.assign_cell(df.select("id", "x", "y", "series"), grid).withColumnRenamed("cell", "block"), "r")
+    right = sided(df.sparkSession.table(table).select("block", "id", "x", "y", "series"), "s").hint("merge")
+    near = planar_distance("r_x", "r_y", "s_x", "s_y") <= slack(eps_sp)
+    return refine(left.join(right, (F.col("r_block") == F.col("s_block")) & near & self_mode_filter(self_mode)), eps_sp, eps_ts)
+
+
 def write_tiers(pairs: DataFrame, path: str) -> None:
     """Partial results by tier."""
     pairs.write.mode("overwrite").partitionBy("tier").parquet(path)

@@ -108,12 +108,22 @@ def build_envelope(df: DataFrame, m: int = 10, M: int = 50, k: int = 2) -> Tree:
 
 
 def _build(df: DataFrame, m: int, M: int, k: int | None) -> Tree:
-    if not 2 <= 2 * m <= M + 1:
-        raise ValueError("m must be at most half of M")
+    _check_entries(m, M)
     (df,) = checked(df)
     objects, n = ranked(df)
-    sizes = level_sizes(n, M)
-    members = written(objects.withColumn("leaf", share(F.col("_rank"), n, sizes[0])).drop("_rank"), "members")
+    leaves = level_sizes(n, M)[0]
+    members = written(objects.withColumn("leaf", share(F.col("_rank"), n, leaves)).drop("_rank"), "members")
+    return _stacked(members, leaves, M, k)
+
+
+def _check_entries(m: int, M: int) -> None:
+    if not 2 <= 2 * m <= M + 1:
+        raise ValueError("m must be at most half of M")
+
+
+def _stacked(members: DataFrame, leaves: int, M: int, k: int | None) -> Tree:
+    """The tree over `members`, whose leaves have numbers from 0 on in order of the curve; levels above are dealt evenly."""
+    sizes = [leaves, *(level_sizes(leaves, M) if leaves > 1 else [])]
     box = [F.min("xmin").alias("xmin"), F.min("ymin").alias("ymin"), F.max("xmax").alias("xmax"), F.max("ymax").alias("ymax")]
     points = members.select(F.col("leaf").alias("node"), F.col("x").alias("xmin"), F.col("y").alias("ymin"), F.col("x").alias("xmax"), F.col("y").alias("ymax"), F.lit(1).cast("long").alias("n_obj"), *(["id", "series"] if k else []))
     levels, below = [], points
@@ -138,6 +148,70 @@ def _build(df: DataFrame, m: int, M: int, k: int | None) -> Tree:
     return Tree("envelope" if k else "spatial", nodes, members, len(sizes))
 
 
+def maintained(tree: Tree, adds: DataFrame, deletes: DataFrame, m: int = 10, M: int = 50, k: int = 2) -> Tree:
+    """A spatial or envelope tree after deletes (ids) and adds (new or changed objects), in one batch.
+
+    A new object goes down from the root to the child whose rectangle grows least (then the smaller, then the first),
+    level by level for all of them at once. Leaves with fewer than m objects are dissolved and their objects go down
+    again; leaves with more than M are split along their longer side into even parts. Objects of other leaves stay
+    where they are; the levels above the leaves, a small part of the tree, are packed anew.
+    """
+    _check_entries(m, M)
+    if tree.kind == "symbol":
+        raise ValueError("words of a symbol tree do not change: build it anew from upsert()")
+    (adds,) = checked(adds)
+    gone = deletes.select("id").unionByName(adds.select("id")).distinct()
+    own = tree.members.select("leaf", "id", "x", "y", "series").join(gone, "id", "left_anti")
+    fill = own.groupBy("leaf").agg(F.count(F.lit(1)).alias("n"))
+    thin = written(fill.where(F.col("n") < m).select("leaf"), "thin-leaves")
+    steady = own.join(thin, "leaf", "left_anti")
+    if steady.isEmpty():
+        return _build(adds.select("id", "x", "y", "series").unionByName(own.select("id", "x", "y", "series")), m, M, k if tree.kind == "envelope" else None)
+    left = tree.nodes.where("is_leaf").join(thin, F.col("node") == F.col("leaf"), "left_anti").join(steady.select(F.col("leaf").alias("node")).distinct(), "node", "left_semi")
+    # an inner node without a leaf left leads nowhere
+    known, level = left.select("node", "parent", "level", "xmin", "ymin", "xmax", "ymax"), left.select(F.col("parent").alias("node")).distinct()
+    for _ in range(tree.height - 1):
+        inner = written(tree.nodes.join(level, "node", "left_semi").select("node", "parent", "level", "xmin", "ymin", "xmax", "ymax"), "live-nodes")
+        known, level = known.unionByName(inner), inner.select(F.col("parent").alias("node")).distinct()
+    known = written(known, "routes")
+    moving = adds.select("id", "x", "y", "series").unionByName(own.join(thin, "leaf", "left_semi").select("id", "x", "y", "series"))
+    moving = written(moving, "moving")
+    routed = _routed(moving.select("id", "x", "y"), known, tree.height)
+    members = steady.unionByName(moving.join(routed, "id").select("leaf", "id", "x", "y", "series"))
+    members = written(_split(written(members, "routed-members"), M), "split-members")
+    centres = members.groupBy("leaf", "piece").agg(F.avg("x").alias("x"), F.avg("y").alias("y"), F.count(F.lit(1)).alias("id"))
+    order, leaves = ranked(centres.withColumn("id", F.xxhash64("leaf", "piece")))
+    numbered = members.join(order.select("leaf", "piece", F.col("_rank").alias("number")), ["leaf", "piece"])
+    return _stacked(written(numbered.select("id", "x", "y", "series", F.col("number").alias("leaf")), "members"), leaves, M, k if tree.kind == "envelope" else None)
+
+
+def _routed(points: DataFrame, nodes: DataFrame, height: int) -> DataFrame:
+    """(id, leaf) of points (id, x, y): level by level the child that grows least."""
+    front = points.withColumn("node", F.lit(ROOT).cast("long"))
+    for level in range(height - 1, -1, -1):
+        child = nodes.where(F.col("level") == level).select(F.col("parent").alias("node"), F.col("node").alias("child"), "xmin", "ymin", "xmax", "ymax")
+        wide = (F.greatest("xmax", "x") - F.least("xmin", "x")) * (F.greatest("ymax", "y") - F.least("ymin", "y"))
+        area = (F.col("xmax") - F.col("xmin")) * (F.col("ymax") - F.col("ymin"))
+        best = F.min(F.struct((wide - area).alias("growth"), area.alias("area"), "child")).alias("best")
+        front = front.join(child, "node").groupBy("id", "x", "y").agg(best).select("id", "x", "y", F.col("best.child").alias("node"))
+    return front.select("id", F.col("node").alias("leaf"))
+
+
+def _split(members: DataFrame, M: int) -> DataFrame:
+    """`members` with piece: 0, or in leaves of over M objects the part of an even split along the longer side."""
+
+    def work(key, table):
+        x, y, ids = (table.column(c).to_numpy() for c in ("x", "y", "id"))
+        order = np.lexsort((ids, x if np.ptp(x) >= np.ptp(y) else y))
+        piece = np.empty(len(ids), np.int32)
+        piece[order] = np.arange(len(ids)) * -(-len(ids) // M) // len(ids)
+        return table.select(["id"]).append_column("piece", pa.array(piece))
+
+    full = members.groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > M).select("leaf")
+    parts = members.join(full, "leaf", "left_semi").select("leaf", "id", "x", "y").groupBy("leaf").applyInArrow(work, "id long, piece int")
+    return members.join(parts, "id", "left").withColumn("piece", F.coalesce("piece", F.lit(0)))
+
+
 def _summary(k: int, leaf: bool):
     def work(key, table):
         lows = table.column("id" if leaf else "xmin").to_numpy()
@@ -271,6 +345,6 @@ def statistics(tree: Tree) -> DataFrame:
 
 
 def upsert(df: DataFrame, adds: DataFrame, deletes: DataFrame) -> DataFrame:
-    """The objects after deletes (ids) and adds (new or changed objects); trees of touched blocks are rebuilt from it."""
+    """The objects after deletes (ids) and adds (new or changed objects); `maintained` does the same to a tree."""
     gone = deletes.select("id").unionByName(adds.select("id")).distinct()
     return df.join(gone, "id", "left_anti").unionByName(adds)

@@ -58,15 +58,19 @@ def in_order(events: DataFrame, files: int) -> str:
 
 
 def run(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Drain a stream into Parquet (append) or into a table that each batch replaces (complete, update: see `upserted`)."""
+    """Drain a stream into Parquet (append), or into a table with one version a batch (complete): readers keep the version they hold."""
     out = folder(stream.sparkSession, name)
     writer = stream.writeStream.trigger(availableNow=True).option("checkpointLocation", folder(stream.sparkSession, f"{name}-state"))
     if mode == "append":
         writer.format("parquet").option("path", out).outputMode("append").start().awaitTermination()
     else:
-        def replace(batch: DataFrame, _: int) -> None:
-            batch.write.mode("overwrite").parquet(out)
-        writer.outputMode(mode).foreachBatch(replace).start().awaitTermination()
+        versions: list[str] = []
+
+        def add(batch: DataFrame, number: int) -> None:
+            versions.append(f"{out}/version-{number:09d}")
+            batch.write.mode("overwrite").parquet(versions[-1])
+        writer.outputMode(mode).foreachBatch(add).start().awaitTermination()
+        out = versions[-1] if versions else out
     return stream.sparkSession.read.schema(stream.schema).parquet(out)
 
 
@@ -90,10 +94,16 @@ def win_sliding(spark, sf):
 
 @query("win_session", "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w >= INTERVAL 6 HOUR OR lag(ts) OVER w IS NULL THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM g) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM s GROUP BY user_id, k")
 def win_session(spark, sf):
-    """The batch form of session windows; the same call works on a stream with a watermark."""
-    e = load(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    s = e.groupBy("user_id", F.session_window("ts", "6 hours").alias("w")).agg(F.count(F.lit(1)).alias("n"))
-    return s.select("user_id", F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n")
+    """Sessions as a stream; two last readings, of no user, move the watermark beyond all of them, so each is closed and written."""
+    e = load(spark, sf, "events")
+    path = in_order(e, 4)
+    empty = [F.lit(None).cast(f.dataType).alias(f.name) for f in e.schema if f.name not in ("ts", "user_id")]
+    for days in (30, 31):
+        close = e.agg((F.max("ts") + F.expr(f"INTERVAL {days} DAYS")).alias("ts"))
+        close.select("ts", F.lit(-1).cast(e.schema["user_id"].dataType).alias("user_id"), *empty).select(*e.columns).coalesce(1).write.mode("append").parquet(path)
+    s = source(spark, path).withWatermark("ts", "10 days").groupBy("user_id", F.session_window("ts", "6 hours").alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    out = run(s.select("user_id", F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n"), "session")
+    return out.where("user_id <> -1")  # not in the stream: there the filter would go before the watermark
 
 
 @query("stream_dedup", "SELECT event_id, user_id FROM events")
@@ -115,19 +125,20 @@ def stream_profile(spark, sf):
 
 @query("stream_static_join", f"WITH {ingest.sql_weekly(10)},\n{ingest.sql_pairs(150, 0.35)}\nSELECT CAST(r_id AS BIGINT) AS r_id, CAST(s_id AS BIGINT) AS s_id, round(d_sp, 4) AS d_sp, round(d_ts, 4) AS d_ts FROM pairs")
 def stream_static_join(spark: SparkSession, sf: str) -> DataFrame:
-    """New objects (all, batch by batch) against stored ones: each micro-batch is a grid join."""
-    stored = written(ingest.weekly(spark, sf, 10), "stored")
+    """New objects (all, batch by batch) against stored ones, which lie bucketed by the cells of their buffers: only a batch's rows move."""
+    stored, table, grid = written(ingest.weekly(spark, sf, 10), "stored"), f"buffers_{uuid.uuid4().hex}", UniformGrid.over(0, 0, ingest.EXTENT, ingest.EXTENT, 20)
+    tiered.store_buffers(stored, grid, 150.0, table)
     arriving, out = folder(spark, "arriving"), folder(spark, "matches")
     stored.repartition(3).write.parquet(arriving)
     stream = spark.readStream.schema(stored.schema).option("maxFilesPerTrigger", 1).parquet(arriving)
 
-    def join(batch: DataFrame, _: int) -> None:
-        new = written(batch, "batch")
-        found = tiered.join_replicated(new, stored, 150.0, 0.35, UniformGrid.over(0, 0, ingest.EXTENT, ingest.EXTENT, 20), self_mode="ordered")
-        found.select("r_id", "s_id", F.round("d_sp", 4).alias("d_sp"), F.round("d_ts", 4).alias("d_ts")).write.mode("append").parquet(out)
+    def join(batch: DataFrame, number: int) -> None:
+        found = tiered.probe_buffers(written(batch, "batch"), table, 150.0, 0.35, grid, "ordered")
+        # one folder a batch, so a batch that is run again after a failure brings no pair twice
+        found.select("r_id", "s_id", F.round("d_sp", 4).alias("d_sp"), F.round("d_ts", 4).alias("d_ts")).write.mode("overwrite").parquet(f"{out}/batch={number}")
 
     stream.writeStream.trigger(availableNow=True).option("checkpointLocation", folder(spark, "join-state")).foreachBatch(join).start().awaitTermination()
-    return spark.read.parquet(out)
+    return spark.read.parquet(out).drop("batch")
 
 
 @query("stream_stream_join", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 6 HOUR")

@@ -219,6 +219,27 @@ def test_upsert(data, spark):
     assert out.count() == 260 and out.where("id = 7").isEmpty() and out.where("id = 999").count() == 1
 
 
+@pytest.mark.parametrize("kind", ["spatial", "envelope"])
+def test_maintained_tree(data, spark, kind):
+    """Adds that crowd one spot, moved objects and deletes that empty leaves: a valid tree of the right objects, that finds the same pairs."""
+    R = data[0]
+    make = trees.build_spatial if kind == "spatial" else trees.build_envelope
+    t = make(R, 4, 10)
+    some = R.collect()
+    adds = [(1000 + i, 100.0 + i % 9, 200.0 + i % 5, some[i].series) for i in range(60)] + [(r.id, r.x + 300, r.y, r.series) for r in some[:20]]
+    adds = spark.createDataFrame(adds, GEO_SERIES)
+    deletes = R.where("x > 600 and id % 4 <> 0").select("id").unionByName(spark.createDataFrame([(99999,)], "id long"))
+    new = trees.maintained(t, adds, deletes, 4, 10)
+    want = written(trees.upsert(R, adds, deletes), "after")
+    assert sorted(r.id for r in new.members.collect()) == sorted(r.id for r in want.collect())
+    leaf = new.members.groupBy("leaf").count().agg(F.min("count"), F.max("count")).first()
+    assert leaf[0] >= 4 and leaf[1] <= 10
+    fan = new.nodes.where("parent <> -1").groupBy("parent").count().agg(F.max("count")).first()[0]
+    assert fan <= 10 and new.nodes.where("parent = -1").count() == 1
+    prune = descent.prune_spatial(EPS[0]) if kind == "spatial" else descent.prune_envelope(*EPS, 24)
+    assert pairs(descent.frontier_join(new, new, prune, *EPS)) == brute(want, want, *EPS, "ordered")
+
+
 def test_planner_chooses(data):
     R, S, two, _ = data
     plan = rewrite.choose(R, S, *EPS)
