@@ -77,13 +77,16 @@ def kernel(r: DataFrame, s: DataFrame, eps_sp: float, eps_ts: float, self_mode:
 
 def _chunked(r: DataFrame, s: DataFrame, max_block: int) -> tuple[DataFrame, DataFrame]:
     """Chunk numbers _i (of R) and _j (of S) for dense blocks: each side is hashed into its chunks and repeated for the other's."""
-    def dense(df: DataFrame, name: str) -> DataFrame:
-        counts = df.groupBy("block").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > max_block)
-        return counts.select("block", F.ceil(F.col("n") / max_block).cast("int").alias(name))
-    cuts = written(dense(r, "_ni").join(dense(s, "_nj"), "block", "full"), "dense-blocks")
-    if cuts.isEmpty():
+    def counts(df: DataFrame, name: str) -> DataFrame:
+        return df.groupBy("block").agg(F.count(F.lit(1)).alias(name)).where(F.col(name) > max_block)
+
+    sides = counts(r, "_ni"), counts(s, "_nj")
+    if sides[0].select("block").union(sides[1].select("block")).isEmpty():
         zero = F.lit(0)
         return r.withColumn("_i", zero).withColumn("_j", zero), s.withColumn("_i", zero).withColumn("_j", zero)
+    chunks = [F.ceil(F.col(c) / max_block).cast("int").alias(c) for c in ("_ni", "_nj")]
+    cuts = written(sides[0].join(sides[1], "block", "full").select("block", *chunks), "dense-blocks")
+
     def dealt(df: DataFrame, own: str, other: str, n_own: str, n_other: str) -> DataFrame:
         j = df.join(cuts, "block", "left").withColumn(own, F.pmod(F.xxhash64("id"), F.coalesce(F.col(n_own), F.lit(1))).cast("int"))
         return j.withColumn(other, F.explode(F.sequence(F.lit(0), F.coalesce(F.col(n_other), F.lit(1)) - 1))).drop("_ni", "_nj")

@@ -47,9 +47,11 @@ def packed(df: DataFrame, grid: grids.UniformGrid, method: str = "spatial", M: i
     """One row a partition of `df`; one exchange."""
     most = max_block or blockjoin.MAX_BLOCK
     celled = grids.assign_cell(df.select(F.col("id").cast("long").alias("id"), "x", "y", "series"), grid)
-    dense = celled.groupBy("cell").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") > most)
-    dense = written(dense.select("cell", F.ceil(F.col("_n") / most).cast("int").alias("chunks")), "dense-cells")
-    few = dense.count()
+    counts = celled.groupBy("cell").agg(F.count(F.lit(1)).alias("_n"))
+    few = 0
+    if (counts.agg(F.max("_n")).first()[0] or 0) > most:
+        dense = written(counts.where(F.col("_n") > most).select("cell", F.ceil(F.col("_n") / most).cast("int").alias("chunks")), "dense-cells")
+        few = dense.count()
     if few:
         celled = celled.join(F.broadcast(dense) if few <= FEW_CELLS else dense, "cell", "left")
         celled = celled.withColumn("chunks", F.coalesce("chunks", F.lit(1))).withColumn("chunk", F.pmod(F.xxhash64("id"), F.col("chunks")).cast("int"))
@@ -76,10 +78,10 @@ def store(df: DataFrame, grid: grids.UniformGrid, table: str | None = None, meth
 
 def local_pairs(r: DataFrame, s: DataFrame) -> DataFrame:
     """Rows (r_*, s_*) of partitions of the same cell: in place, but for cells in chunks, whose chunks are dealt out to meet each other."""
+    if (r.select("chunks").union(s.select("chunks")).agg(F.max("chunks")).first()[0] or 0) <= 1:
+        return sided(r, "r").join(sided(s, "s").hint("merge"), F.col("r_home") == F.col("s_home"))
     dense = written(r.where("chunks > 1").select("cell").union(s.where("chunks > 1").select("cell")).distinct(), "dense-homes")
     few = dense.count()
-    if not few:
-        return sided(r, "r").join(sided(s, "s").hint("merge"), F.col("r_home") == F.col("s_home"))
     known = F.broadcast(dense) if few <= FEW_CELLS else dense
     plain = [sided(d.join(known, "cell", "left_anti"), side) for d, side in ((r, "r"), (s, "s"))]
     counts = [d.join(known, "cell", "left_semi").select("cell", F.col("chunks").alias(n)).distinct() for d, n in ((s, "_s"), (r, "_r"))]
