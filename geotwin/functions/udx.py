@@ -33,7 +33,41 @@ class NeighbourCells:
                 yield cx, cy
 
 
+@F.udtf(returnType=T.StructType([T.StructField("r_id", T.LongType()), T.StructField("s_id", T.LongType()), T.StructField("d_sp", T.DoubleType()), T.StructField("d_ts", T.DoubleType())]))
+class HybridBlockJoin:
+    """The hybrid join of the rows (side 'r' or 's', id, x, y, series) of each partition of a TABLE argument, by a local index of the method."""
+
+    def __init__(self):
+        self.rows, self.asked = {"r": [], "s": []}, None
+
+    def eval(self, row, eps_sp: float, eps_ts: float, method: str):
+        self.asked = eps_sp, eps_ts, method
+        self.rows[row["side"]].append((row["id"], row["x"], row["y"], row["series"]))
+
+    def terminate(self):
+        from ..operators import blockjoin
+        from ..operators.localindex import LocalIndex
+
+        if not self.rows["r"] or not self.rows["s"]:
+            return
+        eps_sp, eps_ts, method = self.asked
+        sides = [tuple(np.array(c, np.int64 if k == 0 else float) for k, c in enumerate(zip(*self.rows[side]))) for side in "rs"]
+        trees = [LocalIndex.build(*d[1:], method) for d in sides]
+        for part in blockjoin.matches(*sides, *trees, eps_sp, eps_ts, None, "norm"):
+            yield from zip(*(c.tolist() for c in part))
+
+
+def block_view(spark: SparkSession, name: str, R, S, eps_sp: float, grid) -> None:
+    """A view of both datasets' rows by block (block, side, id, x, y, series), for `hybrid_block_join`: R in its cells, S in those that its buffers meet."""
+    from ..operators import grid as grids
+
+    r = grids.assign_cell(R, grid).withColumnRenamed("cell", "block").withColumn("side", F.lit("r"))
+    s = grids.replicas(S, grid, eps_sp).withColumn("side", F.lit("s"))
+    r.select("block", "side", "id", "x", "y", "series").unionByName(s.select("block", "side", "id", "x", "y", "series")).createOrReplaceTempView(name)
+
+
 def register(spark: SparkSession) -> None:
+    spark.udtf.register("hybrid_block_join", HybridBlockJoin)
     spark.udf.register("series_distance", series_distance_udf)
     spark.udtf.register("neighbour_cells", NeighbourCells)
 

@@ -224,10 +224,15 @@ def _dense(t) -> DataFrame:
 
 add("gap_fill_mean", _DENSE + " SELECT user_id, slot, round(coalesce(v, avg(v) OVER (PARTITION BY user_id)), 6) AS v FROM d")(lambda t, *_: ingest.fill_gaps(_dense(t), "user_id", "slot", "v", "mean").withColumn("v", r2(c("v"), 6)))
 add("gap_fill_last", _DENSE + " SELECT user_id, slot, round(last_value(v IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY slot), 6) AS v FROM d")(lambda t, *_: ingest.fill_gaps(_dense(t), "user_id", "slot", "v", "last").withColumn("v", r2(c("v"), 6)))
-add("gap_fill_linear")(lambda t, *_: ingest.fill_gaps(_dense(t), "user_id", "slot", "v", "linear"))
+add("gap_fill_linear", _DENSE + """, e AS (SELECT *, last_value(v IGNORE NULLS) OVER b AS v0, last_value(CASE WHEN v IS NOT NULL THEN slot END IGNORE NULLS) OVER b AS x0,
+  first_value(v IGNORE NULLS) OVER a AS v1, first_value(CASE WHEN v IS NOT NULL THEN slot END IGNORE NULLS) OVER a AS x1 FROM d
+  WINDOW b AS (PARTITION BY user_id ORDER BY slot ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), a AS (PARTITION BY user_id ORDER BY slot ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING))
+SELECT user_id, slot, round(CASE WHEN v IS NOT NULL THEN v WHEN v0 IS NULL THEN v1 WHEN v1 IS NULL THEN v0 ELSE v0 + (v1 - v0) * (slot - x0) / (x1 - x0) END, 6) AS v FROM e""")(
+    lambda t, *_: ingest.fill_gaps(_dense(t), "user_id", "slot", "v", "linear").withColumn("v", r2(c("v"), 6)))
 add("replicate_series", f"WITH {ingest.sql_weekly(10)} SELECT CAST(id AS BIGINT) AS id, round(x, 4) AS x, round(y, 4) AS y, round(list_sum(list_transform(series[1:84], lambda v: abs(v))), 4) AS s FROM obj")(
     lambda t, spark, sf: ingest.weekly(spark, sf, 10).select("id", r2(c("x"), 4).alias("x"), r2(c("y"), 4).alias("y"), r2(F.aggregate(F.slice("series", 1, 84), lit(0.0), lambda a, v: a + F.abs(v)), 4).alias("s")))
-add("mbr_as_json")(lambda t, spark, sf: _cell_boxes(ingest.vectors(spark, sf)).select("cell", tables.mbr_as_wkt("xmin", "ymin", "xmax", "ymax").alias("wkt"), tables.point_as_geojson("xmin", "ymin").alias("corner")))
+add("mbr_as_json", BOXES + """ SELECT cell, 'POLYGON((' || xmin || ' ' || ymin || ', ' || xmax || ' ' || ymin || ', ' || xmax || ' ' || ymax || ', ' || xmin || ' ' || ymax || ', ' || xmin || ' ' || ymin || '))' AS wkt,
+  '{"type":"Point","coordinates":[' || xmin || ',' || ymin || ']}' AS corner FROM box""")(lambda t, spark, sf: _cell_boxes(ingest.vectors(spark, sf)).select("cell", tables.mbr_as_wkt("xmin", "ymin", "xmax", "ymax").alias("wkt"), tables.point_as_geojson("xmin", "ymin").alias("corner")))
 
 # ---- user-defined forms -------------------------------------------------------------------------------------------------
 _NEXT = f"WITH {VECTORS} SELECT r.id AS r_id, round(list_distance(r.series, s.series), 4) AS d_ts FROM obj r JOIN obj s ON r.id + 1 = s.id"
@@ -251,3 +256,15 @@ def _sql_join(t, spark, sf):
     udx.register(spark)
     ingest.vectors(spark, sf).createOrReplaceTempView("geo_objects")
     return spark.sql(udx.hybrid_join_sql("geo_objects", "geo_objects", 1000.0, 10.0)).select("r_id", "s_id", r2(c("d_sp"), 4).alias("d_sp"), r2(c("d_ts"), 4).alias("d_ts"))
+
+
+@add("sql_table_function_join", f"WITH {VECTORS},\n{ingest.sql_pairs(1000, 10, mode=None)}\nSELECT CAST(r_id AS BIGINT) AS r_id, CAST(s_id AS BIGINT) AS s_id, round(d_sp, 4) AS d_sp, round(d_ts, 4) AS d_ts FROM pairs")
+def _table_function(t, spark, sf):
+    """The join as a table function in SQL: a table of both sides' rows by block goes in, pairs come out."""
+    from ..operators.grid import UniformGrid
+
+    udx.register(spark)
+    o = tables.written(ingest.vectors(spark, sf), "vectors")
+    udx.block_view(spark, "geo_blocks", o, o, 1000.0, UniformGrid.over(0, 0, ingest.EXTENT, ingest.EXTENT, 8))
+    found = spark.sql("SELECT * FROM hybrid_block_join(TABLE(geo_blocks) PARTITION BY (block), DOUBLE(1000), DOUBLE(10), 'envelope')")
+    return found.select("r_id", "s_id", r2(c("d_sp"), 4).alias("d_sp"), r2(c("d_ts"), 4).alias("d_ts"))
