@@ -72,9 +72,12 @@ def test_mixing_spreads_them(spark, nameless):
 
 
 def spread_of_mixing(nameless):
-    out = mixing.replicate(nameless, {"a": 3.0, "b": 1.0, None: 1.0}).withColumn("part", F.spark_partition_id())
+    for seed in range(30):  # equal rows draw alike, so a seed is wanted for which they draw any copy
+        out = mixing.replicate(nameless, {"a": 20.0, "b": 1.0, None: 1.0}, seed=seed).withColumn("part", F.spark_partition_id())
+        same = out.where("text like 'the very same%'")
+        if not same.isEmpty():
+            break
     assert out.where("doc_id is null").select("part").distinct().count() >= 4
-    same = out.where("text like 'the very same%'")
     assert same.groupBy("part").count().count() >= 2
     counts = {r.copies for r in same.select("copies").distinct().collect()}
     assert len(counts) <= 1  # equal rows without an id draw alike
