@@ -36,11 +36,26 @@ def shared_dir(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+#: Where this process has written intermediate tables.
+_MADE: list[str] = []
+
+
+def clear(spark: SparkSession) -> int:
+    """Delete the tables that `written` has made in this process, when no result built on them is wanted any more; how many."""
+    paths, n = list(_MADE), 0
+    for uri in paths:
+        path = spark._jvm.org.apache.hadoop.fs.Path(uri)
+        n += path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        _MADE.remove(uri)
+    return n
+
+
 def written(df: DataFrame, name: str) -> DataFrame:
     """`df` as a table in the shared folder: lineage is cut, and a lost executor loses nothing."""
     import uuid
 
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    _MADE.append(path)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 

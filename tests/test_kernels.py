@@ -117,3 +117,18 @@ def test_wide_files(spark, tmp_path):
     tables.write_any(spark.createDataFrame([(1, 2.5, 3.5, 0.1, 0.2)], "id long, x double, y double, v0 double, v1 double"), "csv", path)
     got = tables.from_wide(tables.read_any(spark, "csv", path, "id long, x double, y double, v0 double, v1 double"), ["v0", "v1"])
     assert got.schema.simpleString() == "struct<id:bigint,x:double,y:double,series:array<double>>" and got.first().series == [0.1, 0.2]
+
+
+def test_intermediate_tables_are_cleared(spark):
+    from geotwin.sources import tables
+
+    kept = list(tables._MADE)
+    tables._MADE.clear()
+    try:
+        t = tables.written(spark.range(5), "gone")
+        path = tables._MADE[0]
+        assert t.count() == 5 and tables.clear(spark) == 1 and not tables._MADE
+        with pytest.raises(Exception):
+            spark.read.parquet(path)
+    finally:
+        tables._MADE.extend(kept)
