@@ -122,6 +122,18 @@ def venues(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _located(s, "user_id", "user")
 
 
+#: Kinds of events, in the order of their codes.
+EVENT_TYPES = ("click", "error", "purchase", "signup", "view")
+
+
+def checkins(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Check-ins by hour of day: for each user and event type an object of 24 counts (id: user_id * 8 + code of the type)."""
+    code = F.array_position(F.array(*[F.lit(t) for t in EVENT_TYPES]), F.col("event_type"))
+    e = load(spark, sf_dir, "events").where(F.col("event_type").isin(*EVENT_TYPES)).withColumn("k", (F.col("user_id") * 8 + code - 1).cast("long"))
+    counts = e.groupBy("k", F.hour("ts").cast("int").alias("slot")).agg(F.count(F.lit(1)).cast("double").alias("v"))
+    return _located(to_series(counts, "k", "slot", "v", 24, "zero"), "k", "user")
+
+
 def customers(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = to_series(monthly_profile(load(spark, sf_dir, "orders"), "o_custkey", "o_orderdate", "o_totalprice"), "o_custkey", "slot", "v", 84, "zero")
     return _located(s, "o_custkey", "customer")
@@ -178,6 +190,11 @@ def sql_venues(name: str = "obj") -> str:
     return _sql_profile("SELECT user_id AS k, CAST(hour(ts) AS INTEGER) AS slot, avg(value) AS v FROM events GROUP BY 1, 2", 24, "m", "user", name)
 
 
+def sql_checkins(name: str = "obj") -> str:
+    code = "CASE event_type " + " ".join(f"WHEN '{t}' THEN {k}" for k, t in enumerate(EVENT_TYPES)) + " END"
+    return _sql_profile(f"SELECT user_id * 8 + {code} AS k, CAST(hour(ts) AS INTEGER) AS slot, CAST(count(*) AS DOUBLE) AS v FROM events WHERE {code} IS NOT NULL GROUP BY 1, 2", 24, "0.0", "user", name)
+
+
 def sql_vectors(name: str = "obj") -> str:
     rows = "SELECT vec_id AS k, unnest(range(64)) AS slot, CAST(unnest(embedding) AS DOUBLE) AS v FROM embeddings"
     return _sql_profile(rows, 64, "0.0", "embeddings", name)

@@ -575,6 +575,14 @@ def w_like_venues(spark, sf):
     return shown(tiered.join_replicated(o, o, 2000.0, 5.0, space(8), "envelope", "unordered"))
 
 
+@query("w_venue_checkins", f"WITH {ingest.sql_checkins()},\n{ingest.sql_pairs(2000, 6, mode='unordered')}\nSELECT CAST(r_id % 8 AS INTEGER) AS r_type, CAST(s_id % 8 AS INTEGER) AS s_type, count(*) AS pairs FROM pairs GROUP BY ALL")
+def w_venue_checkins(spark, sf):
+    """Venues with check-ins by hour of day, a venue for each user and kind of event: how many near and alike pairs kinds have."""
+    o = written(ingest.checkins(spark, sf), "checkins")
+    p = tiered.join_replicated(o, o, 2000.0, 6.0, space(8), "envelope", "unordered")
+    return p.groupBy((F.col("r_id") % 8).cast("int").alias("r_type"), (F.col("s_id") % 8).cast("int").alias("s_type")).agg(F.count(F.lit(1)).alias("pairs"))
+
+
 @query("w_vectors", pairs_sql(2000, 10, "unordered", source=VECTORS))
 def w_vectors(spark, sf):
     o = written(ingest.vectors(spark, sf), "vectors")
