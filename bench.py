@@ -21,7 +21,7 @@ from geotwin.sources.tables import written  # noqa: E402
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 #: Seconds after which further points of the experiments are left out (and named in `status`).
-SECONDS = float(os.environ.get("BENCH_SECONDS", "300"))
+SECONDS = float(os.environ.get("BENCH_SECONDS", "360"))
 
 
 def session() -> SparkSession:
@@ -68,7 +68,7 @@ def main() -> None:
     for s in ("envelope", "signature", "mbr", "symbol"):
         measure(f"guided_{s}", lambda s=s: guided.join(o, o, EPS_SP, EPS_TS, space(G), s), optional=False)
     for m, f in central.METHODS.items():
-        measure(f"central_{m}", lambda f=f: f(o, o, EPS_SP, EPS_TS), 1, 0 if m == "cartesian" else 1)
+        measure(f"central_{m}", lambda f=f: f(o, o, EPS_SP, EPS_TS), 1, 0 if m == "cartesian" else 1, optional=False)
     stored = home.store(o, space(G), None, "envelope")
     measure("local_prebuilt", lambda: home.local_join(stored, stored, EPS_SP, EPS_TS))
     measure("ingest_weekly", lambda: ingest.weekly(spark, SF_DIR), 1, optional=False)
