@@ -43,3 +43,23 @@ def test_screen_keeps_pairs_at_the_threshold():
     eps = float(np.sort(d.ravel())[300])
     kept = kernels.maybe_alike(s, np.arange(40), s, np.arange(40), eps, np.ones((40, 40), bool))
     assert kept[d <= eps].all()
+
+
+@pytest.mark.parametrize("two, mode", [(False, "ordered"), (False, "unordered"), (True, None)])
+def test_product_meets_all_chunks(spark, two, mode, monkeypatch):
+    """Chunks, tiles and runs are smaller than the data, and no row with a series is paired by Spark's own product."""
+    R = cloud(spark, 160)
+    S = cloud(spark, 130, seed=2) if two else R
+    for name, value in (("CHUNK", 40), ("TILE", (60, 70)), ("RUN", 50), ("MEET", 60)):
+        monkeypatch.setattr(descent, name, value)
+    found = central.join_cartesian(R, S, 150.0, 1.0, mode)
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" not in plan and "NestedLoop" not in plan
+    assert pairs(found) == brute(R, S, 150.0, 1.0, mode) != []
+
+
+def test_product_far_from_the_origin(spark):
+    """Locations are compared in 32 bits about their middle: none at the threshold is lost."""
+    rows = [(i, 5e6 + 25.0 * i, 4e6, [1.0, -1.0]) for i in range(200)]
+    df = spark.createDataFrame(rows, "id long, x double, y double, series array<double>")
+    assert pairs(central.join_cartesian(df, df, 50.0, 0.1, "unordered")) == sorted((i, i + k) for i in range(200) for k in (1, 2) if i + k < 200)
