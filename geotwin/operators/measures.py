@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.tables import written
 from . import grid as grids, guided
 
 
@@ -81,7 +82,7 @@ def duplicates(pairs: DataFrame) -> DataFrame:
 
 def compare_exact(found: DataFrame, expected: DataFrame) -> DataFrame:
     """missed and wrong pairs of a method: recall and precision are 1 where both are 0."""
-    a, b = found.select("r_id", "s_id"), expected.select("r_id", "s_id")
+    a, b = (written(d.select("r_id", "s_id"), "compared") for d in (found, expected))  # each is read twice
     return b.exceptAll(a).agg(F.count(F.lit(1)).alias("missed")).join(a.exceptAll(b).agg(F.count(F.lit(1)).alias("wrong")))
 
 

@@ -3,7 +3,7 @@ import numpy as np
 import pytest
 
 from geotwin.functions import kernels
-from geotwin.operators import central, descent, trees
+from geotwin.operators import central, descent, grid, guided, tiered, trees
 from geotwin.sources import tables
 from tests.fixtures import brute, cloud, pairs
 
@@ -63,3 +63,22 @@ def test_product_far_from_the_origin(spark):
     rows = [(i, 5e6 + 25.0 * i, 4e6, [1.0, -1.0]) for i in range(200)]
     df = spark.createDataFrame(rows, "id long, x double, y double, series array<double>")
     assert pairs(central.join_cartesian(df, df, 50.0, 0.1, "unordered")) == sorted((i, i + k) for i in range(200) for k in (1, 2) if i + k < 200)
+
+
+@pytest.mark.parametrize("join", [tiered.join, guided.join])
+def test_passes_give_the_same_and_leave_nothing(spark, join, monkeypatch):
+    """A join in several passes: the pairs, tiers and phases of one pass, and of its tables only results stay."""
+    df, G = cloud(spark, 200), grid.UniformGrid.over(0, 0, 1000, 1000, 4)
+    one = sorted(map(tuple, join(df, df, 150.0, 1.0, G).select("r_id", "s_id", "tier", "phase").collect()))
+    monkeypatch.setattr(tiered, "PASS_BYTES", 1)
+    monkeypatch.setattr(tiered, "PASS_ROWS", 0.25)
+    seen, before = [], set(tables._MADE)
+    passes = tiered.passes
+    for m in (tiered, guided):
+        monkeypatch.setattr(m, "passes", lambda *a: seen.append(passes(*a)) or seen[-1])
+    run = {tiered.join: tiered.join_in_passes, guided.join: guided.join_in_passes}[join]
+    many = run(df, df, 150.0, 1.0, G)
+    assert seen[0] > 2 and sorted(map(tuple, many.select("r_id", "s_id", "tier", "phase").collect())) == one
+    assert [(a, b) for a, b, *_ in one] == brute(df, df, 150.0, 1.0, "ordered")
+    left = [p.rsplit("/", 1)[1] for p in tables._MADE if p not in before]
+    assert all(n.startswith(("pass-", "pairs-")) for n in left) and len(left) == (seen[0] if join is tiered.join else 1)
