@@ -3,7 +3,7 @@ import numpy as np
 import pytest
 
 from geotwin.functions import kernels
-from geotwin.operators import central, descent, grid, guided, tiered, trees
+from geotwin.operators import blockjoin, central, descent, grid, guided, tiered, trees
 from geotwin.sources import tables
 from tests.fixtures import brute, cloud, pairs
 
@@ -82,3 +82,16 @@ def test_passes_give_the_same_and_leave_nothing(spark, join, monkeypatch):
     assert [(a, b) for a, b, *_ in one] == brute(df, df, 150.0, 1.0, "ordered")
     left = [p.rsplit("/", 1)[1] for p in tables._MADE if p not in before]
     assert all(n.startswith(("pass-", "pairs-")) for n in left) and len(left) == (seen[0] if join is tiered.join else 1)
+
+
+def test_a_radius_over_the_cells(spark, monkeypatch):
+    """Passes over cells as wide as the radius, chunks of dense cells, and leaves that grow with the radius: the pairs of brute force, and few rows moved."""
+    df, G = cloud(spark, 200), grid.UniformGrid.over(0, 0, 1000, 1000, 10)
+    monkeypatch.setattr(tiered, "PASS_BYTES", 1)
+    seen, passes = [], tiered.passes
+    monkeypatch.setattr(tiered, "passes", lambda *a: seen.append(a) or passes(*a))
+    found = tiered.join_replicated_in_passes(df, df, 400.0, 1.0, G, max_block=60)
+    assert pairs(found) == brute(df, df, 400.0, 1.0, "ordered") and passes(*seen[0]) > 2
+    assert seen[0][0] < 9 * 200 < grid.replicas(df, G, 400.0).count()
+    x = np.random.default_rng(0).uniform(0, 1000, 5000)
+    assert blockjoin._wide_leaf((None, x, x[::-1], None), 1000.0, "spatial") > 100 and blockjoin._wide_leaf((None, x, x[::-1], None), 10.0, "spatial") is None
