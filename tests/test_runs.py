@@ -95,3 +95,10 @@ def test_a_radius_over_the_cells(spark, monkeypatch):
     assert seen[0][0] < 9 * 200 < grid.replicas(df, G, 400.0).count()
     x = np.random.default_rng(0).uniform(0, 1000, 5000)
     assert blockjoin._wide_leaf((None, x, x[::-1], None), 1000.0, "spatial") > 100 and blockjoin._wide_leaf((None, x, x[::-1], None), 10.0, "spatial") is None
+
+
+def test_product_drops_bad_rows_of_one_plan(spark):
+    """Both sides come from one plan with a join in it."""
+    df = cloud(spark, 60)
+    twice = df.unionByName(df.where("id < 3"))
+    assert pairs(central.join_cartesian(twice, twice, 150.0, 1.0, on_bad="drop")) == brute(*[df.where("id >= 3")] * 2, 150.0, 1.0, "ordered")
