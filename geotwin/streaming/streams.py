@@ -16,7 +16,7 @@ from ..functions.kernels import z_normalize
 from ..operators import tiered
 from ..operators.grid import UniformGrid
 from ..plans import ingest
-from ..sources.tables import load, shared_dir, written
+from ..sources.tables import alone, load, shared_dir, written
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -125,15 +125,18 @@ def stream_profile(spark, sf):
 
 @query("stream_static_join", f"WITH {ingest.sql_weekly(10)},\n{ingest.sql_pairs(150, 0.35)}\nSELECT CAST(r_id AS BIGINT) AS r_id, CAST(s_id AS BIGINT) AS s_id, round(d_sp, 4) AS d_sp, round(d_ts, 4) AS d_ts FROM pairs")
 def stream_static_join(spark: SparkSession, sf: str) -> DataFrame:
-    """New objects (all, batch by batch) against stored ones, which lie bucketed by the cells of their buffers: only a batch's rows move."""
-    stored, table, grid = written(ingest.weekly(spark, sf, 10), "stored"), f"buffers_{uuid.uuid4().hex}", UniformGrid.over(0, 0, ingest.EXTENT, ingest.EXTENT, 20)
-    tiered.store_buffers(stored, grid, 150.0, table)
-    arriving, out = folder(spark, "arriving"), folder(spark, "matches")
-    stored.repartition(3).write.parquet(arriving)
-    stream = spark.readStream.schema(stored.schema).option("maxFilesPerTrigger", 1).parquet(arriving)
+    """New objects (all, batch by batch) against stored ones, which lie bucketed by cell: only a batch's rows move, to the cells of their buffers.
+
+    What arrives are profiles, a tenth of their objects, which are made where profiles are read.
+    """
+    table, grid = f"cells_{uuid.uuid4().hex}", UniformGrid.over(0, 0, ingest.EXTENT, ingest.EXTENT, 20)
+    profiles, arriving, out = ingest.weekly_profiles(spark, sf), folder(spark, "arriving"), folder(spark, "matches")
+    tiered.store_cells(ingest.replicate(profiles, 10), grid, table)
+    profiles.repartition(18).write.parquet(arriving)
+    stream = ingest.replicate(spark.readStream.schema(profiles.schema).option("maxFilesPerTrigger", 6).parquet(arriving), 10)  # six tasks make a batch's objects
 
     def join(batch: DataFrame, number: int) -> None:
-        found = tiered.probe_buffers(written(batch, "batch"), table, 150.0, 0.35, grid, "ordered")
+        found = alone(batch.sparkSession, lambda: tiered.probe_cells(written(batch, "batch"), table, 150.0, 0.35, grid, "ordered"), "found")
         # one folder a batch, so a batch that is run again after a failure brings no pair twice
         found.select("r_id", "s_id", F.round("d_sp", 4).alias("d_sp"), F.round("d_ts", 4).alias("d_ts")).write.mode("overwrite").parquet(f"{out}/batch={number}")
 
